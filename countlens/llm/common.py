@@ -45,42 +45,45 @@ def text_or_empty(col: str = "text"):
 
 def bounded_sample(
     docs: DataFrame, labels: DataFrame, label: str, keep, max_rows_per_class: int, max_bytes: int, seed: int
-) -> list[tuple[str, int]]:
-    """At most max_rows_per_class labelled texts of each class, in an order given by a hash of the id.
-
-    keep is a predicate on doc_id: rows outside it are never looked at.  The id list is bounded by
-    2 * max_rows_per_class before it is broadcast; the texts that come back are bounded by max_bytes
-    as well (whole texts are left out once the sum is reached, none is cut).  Rows with a null label
-    or a null id are not used; an id that is labelled twice counts once, with its largest label.
+) -> tuple[list[tuple[int, str, int]], dict[int, int]]:
+    """(doc_id, text, label) of at most max_rows_per_class rows of each class, in an order given by a
+    hash of the id, and how many labelled ids each class has in all.
+
+    keep is a predicate on doc_id: rows outside it are never looked at.  The list of ids is bounded by
+    2 * max_rows_per_class before it is broadcast.  The texts that reach the driver are bounded by
+    max_bytes as well: whole texts are left out once the sum is reached, none is cut.  Rows with a null
+    label or a null id are not used; an id labelled twice counts once, with its largest label.
     """
+    spark = docs.sparkSession
     ids = (
         labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y"))
-        .where(F.col("doc_id").isNotNull() & F.col("y").isin(0, 1) & keep)
+        .where(F.col("doc_id").isNotNull() & F.col("y").isin(0, 1))
+        .where(keep)
         .groupBy("doc_id")
         .agg(F.max("y").alias("y"))
         .withColumn("o", F.xxhash64(F.col("doc_id"), F.lit(seed)))
     )
-    picked = [
-        ids.where(F.col("y") == y).orderBy("o", "doc_id").limit(max_rows_per_class) for y in (0, 1)
-    ]
+    totals = {r["y"]: r["n"] for r in ids.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    picked = [ids.where(F.col("y") == y).orderBy("o", "doc_id").limit(max_rows_per_class) for y in (0, 1)]
     chosen = picked[0].unionByName(picked[1])
-    lengths = (
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-        .where(keep)
-        .join(F.broadcast(chosen), "doc_id")
-    )
-    rows, used, seen = [], 0, set()
-    for r in lengths.select("o", "doc_id", "y", "text").toLocalIterator(prefetchPartitions=True):
-        rows.append((r["o"], r["doc_id"], r["y"], r["text"]))
-    rows.sort(key=lambda r: (r[0], r[1], r[3]))
-    out = []
-    for _, doc, y, text in rows:
-        if doc in seen:
-            continue
-        seen.add(doc)
-        size = len(text.encode("utf-8", "surrogatepass"))
-        if used + size > max_bytes and out:
-            continue
-        used += size
-        out.append((text, int(y)))
-    return out
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    found = written(rows.where(keep).join(F.broadcast(chosen), "doc_id"), "labelled-sample")
+    sizes = found.select("o", "doc_id", F.octet_length("text").alias("n")).collect()
+    used, want = 0, set()
+    for r in sorted(sizes):
+        if r["doc_id"] not in want and (used + r["n"] <= max_bytes or not want):
+            used += r["n"]
+            want.add(r["doc_id"])
+    if not want:
+        return [], totals
+    ids_df = spark.createDataFrame([(i,) for i in sorted(want)], "doc_id long")
+    out = {}
+    for r in found.join(F.broadcast(ids_df), "doc_id").select("doc_id", "text", "y").collect():
+        if r["doc_id"] not in out or r["text"] < out[r["doc_id"]][0]:
+            out[r["doc_id"]] = (r["text"], r["y"])
+    return [(i, *out[i]) for i in sorted(out)], totals
+
+
+def remainder(divisor: int):
+    """crc32 of the id written in decimal, modulo divisor: which rows are held out."""
+    return F.crc32(F.col("doc_id").cast("string").cast("binary")) % divisor
