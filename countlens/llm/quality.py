@@ -74,12 +74,20 @@ def pooled(codes: np.ndarray, chars: int, vectors: np.ndarray, shape_vectors: np
     words and of shapes, unknown words, length of words, length of the text."""
     n = len(codes)
     if not n:
-        return np.zeros(vectors.shape[1] + shape_vectors.shape[1] + 7, np.float32)
+        return np.zeros(vectors.shape[1] + shape_vectors.shape[1] + 10, np.float32)
     kinds, counts = np.unique(codes, return_counts=True)
     share = (counts / n).astype(np.float32)
     w, s = kinds >> 10, kinds & 1023
+    same = codes[1:] == codes[:-1]
+    word = codes >> 10
+    breaks = np.flatnonzero(~same)
+    longest = int(np.diff(np.r_[-1, breaks, n - 1]).max())
+    again = float(same.mean()) if n > 1 else 0.0
     extra = [
-        float((codes[1:] == codes[:-1]).mean()) if n > 1 else 0.0,
+        again,
+        np.sqrt(again),
+        float(((word[1:] == word[:-1]) & (word[1:] > 0)).mean()) if n > 1 else 0.0,
+        np.log1p(longest),
         len(kinds) / n,
         float((counts == 1).sum() / n),
         float(share[w == 0].sum()),

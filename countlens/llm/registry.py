@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
-from . import bpe_automaton, packing, token_counts
+from . import bpe_automaton, line_dedup, packing, quality, simhash, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_harmonic_packing": packing.op1_harmonic_packing,
         "op2_token_counts": token_counts.op2_token_counts,
+        "op4_quality": quality.op4_quality,
+        "op6_simhash_near_dups": simhash.op6_simhash_near_dups,
+        "op7_toxicity": toxicity.op7_toxicity,
         "op9_bpe_automaton": bpe_automaton.op9_bpe_automaton,
+        "op10_line_dedup": line_dedup.op10_line_dedup,
     }
 
 

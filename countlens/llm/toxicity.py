@@ -28,6 +28,8 @@ MAX_ROWS_PER_CLASS = 4000
 MAX_BYTES = 32 << 20
 MAX_TERMS = 4000
 NEAREST = 15
+#: Votes weigh the cosine to this power.
+POWER = 4
 BLOCK = 128
 THRESHOLD = 0.3
 SCHEMA = "doc_id long, score double, evidence array<struct<doc_id: bigint, label: int, cosine: double>>"
@@ -35,14 +37,22 @@ _WORD = re.compile(r"[^\W\d_]+")
 
 
 def terms(chunk: str) -> list[str]:
-    """The words of a piece without white space and their beginnings of four and five letters."""
+    """The words of a piece without white space, and their beginnings of three to eight letters."""
     out = []
     for w in _WORD.findall(chunk.lower()):
         out.append(w)
-        if len(w) > 4:
-            out.append(w[:4] + "-")
-        if len(w) > 5:
-            out.append(w[:5] + "-")
+        out += [w[:n] + "-" for n in range(3, min(9, len(w)))]
+    return out
+
+
+def with_repeats(counts: dict) -> dict:
+    """A term that occurs twice or more, three times or more, is a term of its own as well: one word of
+    a family may stand anywhere by chance, several seldom do."""
+    out = dict(counts)
+    for t, n in counts.items():
+        for times in (2, 3):
+            if n >= times:
+                out[(t, times)] = 1
     return out
 
 
@@ -91,7 +101,8 @@ class BlockMaxIndex:
 
 @dataclass
 class Model:
-    vocabulary: dict[str, int]
+    vocabulary: dict
+    stems: frozenset
     idf: np.ndarray
     index: BlockMaxIndex
     examples: list[int]
@@ -99,19 +110,23 @@ class Model:
     curve: np.ndarray = field(default_factory=lambda: np.zeros(3))
     k: int = NEAREST
 
-    def codes(self, chunk: str) -> tuple[int, ...]:
+    def codes(self, chunk: str) -> tuple[str, ...]:
+        """The terms of a piece that the vocabulary has, alone or repeated."""
+        return tuple(t for t in terms(chunk) if t in self.stems)
+
+    def coded(self, counts: dict[str, int]) -> dict[int, int]:
         v = self.vocabulary
-        return tuple(v[t] for t in terms(chunk) if t in v)
+        return {v[t]: n for t, n in with_repeats(counts).items() if t in v}
 
-    def vector(self, counts: dict[int, int]) -> dict[int, float]:
-        raw = {t: (1 + np.log(c)) * self.idf[t] for t, c in counts.items()}
+    def vector(self, counts: dict[str, int]) -> dict[int, float]:
+        raw = {t: (1 + np.log(c)) * self.idf[t] for t, c in self.coded(counts).items()}
         norm = np.sqrt(sum(w * w for w in raw.values()))
         return {t: float(w / norm) for t, w in raw.items()} if norm > 0 else {}
 
     def votes(self, near: list[tuple[int, float]]) -> np.ndarray:
         """1, the share of the weighted votes for the label (even where nothing is near), how near."""
-        total = sum(s for _, s in near)
-        for_it = sum(s for d, s in near if self.labels[d])
+        total = sum(s**POWER for _, s in near)
+        for_it = sum(s**POWER for d, s in near if self.labels[d])
         return np.array([1.0, (for_it + 0.05) / (total + 0.1) if near else 0.0, min(1.0, total)])
 
     def probability(self, x: np.ndarray) -> float:
@@ -136,7 +151,7 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
             for t in ts:
                 c[t] += times
         counted.append(c)
-        df[label].update(c.keys())
+        df[label].update(with_repeats(c).keys())
     seen = df[0] | df[1]
     least = 2 * np.log(max(2, len(seen)))  # a term that goes with the label by chance stays below
     gain = []
@@ -150,13 +165,13 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
                     g += 2 * x * np.log(x * total / (row * col))
             if g >= least:
                 gain.append((-g, t))
-    kept = [t for _, t in sorted(gain)[:MAX_TERMS]]
+    kept = [t for _, t in sorted(gain, key=lambda x: (x[0], str(x[1])))[:MAX_TERMS]]
     if not kept:
         return None
     vocabulary = {t: n for n, t in enumerate(kept)}
     idf = np.array([np.log((1 + len(rows)) / (1 + df[0][t] + df[1][t])) + 1 for t in kept])
-    model = Model(vocabulary, idf, None, [r[0] for r in rows], y, k=k)
-    vectors = [model.vector({vocabulary[t]: n for t, n in c.items() if t in vocabulary}) for c in counted]
+    model = Model(vocabulary, frozenset(t if isinstance(t, str) else t[0] for t in kept), idf, None, [r[0] for r in rows], y, k=k)
+    vectors = [model.vector({t: n for t, n in c.items() if t in model.stems}) for c in counted]
     model.index = BlockMaxIndex(vectors, len(kept))
     x = np.array([model.votes(model.index.nearest(v, k, skip=d)) for d, v in enumerate(vectors)])
     true = np.array([totals.get(0, n0), totals.get(1, n1)], float)
@@ -177,7 +192,7 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
 def _score(broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = broadcast.value
-        memo: dict[str, tuple[int, ...]] = {}
+        memo: dict[str, tuple[str, ...]] = {}
         clean = model.probability(model.votes([]))
         for b in batches:
             scores, evidence = [], []
