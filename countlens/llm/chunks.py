@@ -22,7 +22,7 @@ from typing import Any
 import regex
 
 LONGEST_MEMO = 48
-MEMO_ENTRIES = 600_000
+MEMO_ENTRIES = 900_000
 
 # The published splitting patterns of byte-level and of lower-cased word vocabularies.
 BYTE_LEVEL = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"

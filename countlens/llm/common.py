@@ -87,3 +87,20 @@ def bounded_sample(
 def remainder(divisor: int):
     """crc32 of the id written in decimal, modulo divisor: which rows are held out."""
     return F.crc32(F.col("doc_id").cast("string").cast("binary")) % divisor
+
+
+def passing(docs: DataFrame, scores, keep, text_col: str = "text") -> DataFrame:
+    """The rows of docs, whole, whose score keep accepts.  scores makes a function of a list of texts
+    within each task.  Narrow: rows stay where they are and no id is needed to find them again."""
+    at, schema = docs.columns.index(text_col), docs.schema
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        score = scores()
+        for b in batches:
+            ok = keep(np.asarray(score([t or "" for t in b.column(at).to_pylist()]), float))
+            yield b.filter(pa.array(ok, pa.bool_()))
+
+    return docs.mapInArrow(run, schema)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chunks
-from .common import bounded_sample, remainder, table, text_or_empty
+from .common import bounded_sample, passing, remainder, table, text_or_empty
 
 #: The documented bounds of the training sample.
 MAX_ROWS_PER_CLASS = 4000
@@ -190,31 +190,46 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: in
     return model
 
 
+def scorer(broadcast):
+    """A function from texts to scores, with a memo of its own."""
+
+    def make():
+        model: Model = broadcast.value
+        memo: dict[str, int] = {}
+
+        def codes_of(text: str) -> np.ndarray:
+            parts = text.split()
+            try:
+                return np.array([memo[c] for c in parts], np.int64)
+            except KeyError:
+                pass
+            if len(memo) > chunks.MEMO_ENTRIES:
+                memo.clear()
+            codes = []
+            for c in parts:
+                k = memo.get(c)
+                if k is None:
+                    k = model.codes(c)
+                    if len(c) <= chunks.LONGEST_MEMO:
+                        memo[c] = k
+                codes.append(k)
+            return np.array(codes, np.int64)
+
+        def score(texts: list[str]) -> np.ndarray:
+            if not texts:
+                return np.zeros(0)
+            return model.score(np.array([model.pooled(codes_of(t), len(t)) for t in texts]))
+
+        return score
+
+    return make
+
+
 def _score(broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = broadcast.value
-        memo: dict[str, int] = {}
+        score = scorer(broadcast)()
         for b in batches:
-            texts = b.column(1).to_pylist()
-            rows = []
-            for text in texts:
-                parts = text.split()
-                try:
-                    codes = [memo[c] for c in parts]
-                except KeyError:
-                    if len(memo) > chunks.MEMO_ENTRIES:
-                        memo.clear()
-                    codes = []
-                    for c in parts:
-                        k = memo.get(c)
-                        if k is None:
-                            k = model.codes(c)
-                            if len(c) <= chunks.LONGEST_MEMO:
-                                memo[c] = k
-                        codes.append(k)
-                rows.append(model.pooled(np.array(codes, np.int64), len(text)))
-            scores = model.score(np.array(rows)) if rows else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(scores, pa.float64())], ["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(score(b.column(1).to_pylist()), pa.float64())], ["doc_id", "score"])
 
     return run
 
@@ -234,6 +249,13 @@ def score(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_col
     return rows.mapInArrow(_score(docs.sparkSession.sparkContext.broadcast(model)), SCHEMA)
 
 
+def good(docs: DataFrame, model: Model | None, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """The rows of docs that score the threshold or more, whole; all rows without a model."""
+    if model is None:
+        return docs
+    return passing(docs, scorer(docs.sparkSession.sparkContext.broadcast(model)), lambda s: s >= threshold, text_col)
+
+
 def op4_quality(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = train(docs, table(spark, sf_dir, "labels"), remainder(5) != 0)

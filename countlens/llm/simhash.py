@@ -31,11 +31,14 @@ FRONT = 1 << 19
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 
-def fingerprint(text: str, size: int = SHINGLE) -> int:
+def words_of(text: str) -> list[bytes]:
+    return text.encode("utf-8", "surrogatepass").translate(_LOWER).split()
+
+
+def fingerprint(words: list[bytes], size: int = SHINGLE) -> int:
     """64 bits, each set where over half of the shingles' XXH64 values (seed 42) have it set."""
     import xxhash
 
-    words = text.encode("utf-8", "surrogatepass").translate(_LOWER).split()
     if not words:
         return 0
     if len(words) < size:
@@ -55,16 +58,19 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE) -> DataFrame:
-    """(doc_id, fp): fp holds the 64 bits as a signed long.  Null and empty texts have 0."""
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sizes: tuple[int, ...] = (SHINGLE,)) -> DataFrame:
+    """(doc_id, fp, ...): the 64 bits as a signed long for each size of shingles (fp, then fp2, ...).
+    Null and empty texts have 0."""
+    names = [f"fp{n or ''}" for n in (0, *range(2, len(sizes) + 1))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps = [_signed(fingerprint(t, size)) for t in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps, pa.int64())], ["doc_id", "fp"])
+            split = [words_of(t) for t in b.column(1).to_pylist()]
+            fps = [pa.array([_signed(fingerprint(w, size)) for w in split], pa.int64()) for size in sizes]
+            yield pa.RecordBatch.from_arrays([b.column(0), *fps], ["doc_id", *names])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, fp long")
+    return rows.mapInArrow(run, "doc_id long" + "".join(f", {n} long" for n in names))
 
 
 def block_edges(blocks: int) -> list[tuple[int, int]]:
@@ -82,15 +88,29 @@ def _layouts(blocks: int, budget: int) -> list[tuple[list[tuple[int, int]], list
     return out
 
 
-def _gather(fp, parts):
-    """A long made of the given bit blocks of fp, first block highest."""
-    out = None
+def _gather(fp: np.ndarray, parts: list[tuple[int, int]]) -> np.ndarray:
+    """Numbers made of the given bit blocks of fp, first block highest."""
+    out = np.zeros(len(fp), np.uint64)
     for lo, width in parts:
-        piece = F.shiftrightunsigned(fp, lo).bitwiseAND(F.lit((1 << width) - 1).cast("long"))
-        out = piece if out is None else F.shiftleft(out, width).bitwiseOR(piece)
+        out = out << np.uint64(width) | (fp >> np.uint64(lo) & np.uint64((1 << width) - 1))
     return out
 
 
+def _place(layouts, key_bits: int, columns: list[str]):
+    """Each fingerprint under its bucket in every layout: (bucket, rest, rep, ...)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            fp = b.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
+            for n, (shared, rest) in enumerate(layouts):
+                bucket = (_gather(fp, shared) | np.uint64(n << key_bits)).view(np.int64)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(bucket), pa.array(_gather(fp, rest).view(np.int64)), *b.columns[1:]], columns
+                )
+
+    return run
+
+
 def trie_pairs(bucket: np.ndarray, rest: np.ndarray, bits: int, budget: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Positions of all pairs in the same bucket whose rests differ in budget bits at most.
 
@@ -172,14 +192,17 @@ class _Forest:
         return out
 
 
-def _join(bits: int, budget: int):
+def _join(bits: int, budget: int, guard: int | None):
     """Rows sorted by (bucket, rest) -> links that span each bucket's linked groups.  Batches are cut
     only between buckets; a bucket's size is bounded by the bits that are left to it."""
 
-    def work(bucket, rest, rep):
+    def work(bucket, rest, rep, *second):
         dense = np.cumsum(np.r_[False, bucket[1:] != bucket[:-1]])
         forest, a, b = _Forest(len(rep)), [], []
         for x, y in trie_pairs(dense, rest, bits, budget):
+            if second:
+                close = np.bitwise_count(second[0][x] ^ second[0][y]) <= guard
+                x, y = x[close], y[close]
             for p, q in forest.new(x, y):
                 a.append(rep[p])
                 b.append(rep[q])
@@ -193,68 +216,75 @@ def _join(bits: int, budget: int):
             held.append(tuple(c.to_numpy(zero_copy_only=False) for c in batch.columns))
             if sum(len(h[0]) for h in held) < 1 << 16:
                 continue
-            bucket, rest, rep = (np.concatenate(c) for c in zip(*held, strict=True))
-            last = np.flatnonzero(bucket[1:] != bucket[:-1])
+            cols = tuple(np.concatenate(c) for c in zip(*held, strict=True))
+            last = np.flatnonzero(cols[0][1:] != cols[0][:-1])
             if len(last):
                 end = int(last[-1]) + 1
-                yield work(bucket[:end], rest[:end], rep[:end])
-                held = [(bucket[end:], rest[end:], rep[end:])]
+                yield work(*(c[:end] for c in cols))
+                held = [tuple(c[end:] for c in cols)]
             else:
-                held = [(bucket, rest, rep)]
+                held = [cols]
         if held:
             yield work(*(np.concatenate(c) for c in zip(*held, strict=True)))
 
     return run
 
 
-def trie_links(distinct: DataFrame, budget: int = BUDGET, blocks: int = BLOCKS) -> DataFrame:
+def trie_links(distinct: DataFrame, budget: int = BUDGET, blocks: int = BLOCKS, guard: int | None = None) -> DataFrame:
     """Links (a, b) between rep ids of distinct fingerprints (fp, rep) that differ in budget bits at
-    most.  Within a bucket only links that join two groups not joined before are kept, so the result
+    most; with a guard, their second fingerprints fp2 must differ in guard bits at most too.  Within a bucket only links that join two groups not joined before are kept, so the result
     is linear in the input; its components are those of all links."""
     layouts = _layouts(blocks, budget)
     key_bits = max(sum(w for _, w in k) for k, _ in layouts)
     rest_bits = max(sum(w for _, w in r) for _, r in layouts)
-    if key_bits + len(layouts).bit_length() > 63 or rest_bits > 40:
+    if key_bits + len(layouts).bit_length() > 63 or rest_bits > 44:
         raise ValueError("blocks and budget leave no room for keys")
-    fp = F.col("fp")
-    placed = F.explode(
-        F.array(
-            *(
-                F.struct((_gather(fp, k).bitwiseOR(F.lit(n << key_bits).cast("long"))).alias("bucket"), _gather(fp, r).alias("rest"))
-                for n, (k, r) in enumerate(layouts)
-            )
-        )
+    second = ["fp2"] if guard is not None else []
+    columns = ["bucket", "rest", "rep", *second]
+    rows = distinct.select("fp", "rep", *second).mapInArrow(
+        _place(layouts, key_bits, columns), ", ".join(f"{c} long" for c in columns)
     )
-    rows = distinct.select(placed.alias("p"), "rep").select("p.bucket", "p.rest", "rep")
     return (
         rows.repartition("bucket")
         .sortWithinPartitions("bucket", "rest")
-        .mapInArrow(_join(rest_bits, budget), "a long, b long")
+        .mapInArrow(_join(rest_bits, budget, guard), "a long, b long")
     )
 
 
 def near_groups(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = BUDGET, blocks: int = BLOCKS, size: int = SHINGLE
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = BUDGET, blocks: int = BLOCKS,
+    size: int = SHINGLE, guard: tuple[int, int] | None = None,
 ) -> DataFrame:
     """(doc_id, fingerprint, component_id) of every row.
 
-    component_id is the smallest id reachable over links.  Equal fingerprints collapse before the
-    join, by a minimum with map-side combination, so copies cost one row from each task.  Null and
-    empty texts share fingerprint 0; rows with a null id get a fingerprint and the component of their
-    group (null where a group has no id at all); repeated rows stay; an empty table gives an empty
-    result; other columns are ignored.
+    component_id is the smallest id reachable over links.  guard, if given, is a second size of
+    shingles and the bits that the fingerprints of that size may differ in: with a large budget it
+    keeps chance links out, whose number grows with the square of the corpus.  Equal fingerprints
+    collapse before the join, by a minimum with map-side combination, so copies cost one row from each
+    task.  Null and empty texts share fingerprint 0; rows with a null id get a fingerprint and the
+    component of their group (null where a group has no id at all); repeated rows stay; an empty table
+    gives an empty result; other columns are ignored.
     """
-    prints = written(fingerprints(docs, id_col, text_col, size), "fingerprints")
-    distinct = written(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
-    links = trie_links(distinct.where("rep is not null"), budget, blocks)
+    sizes, keys = ((size, guard[0]), ["fp", "fp2"]) if guard else ((size,), ["fp"])
+    prints = written(fingerprints(docs, id_col, text_col, sizes), "fingerprints")
+    distinct = written(prints.groupBy(*keys).agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
+    links = trie_links(distinct.where("rep is not null"), budget, blocks, guard[1] if guard else None)
     found = components(links)
     of_print = distinct.join(found.withColumnRenamed("node", "rep"), "rep", "left").select(
-        "fp", F.coalesce("component", "rep").alias("component_id")
+        *keys, F.coalesce("component", "rep").alias("component_id")
     )
-    return prints.join(of_print, "fp").select(
+    return prints.join(of_print, keys).select(
         F.col("doc_id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
 
 
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
+    """docs without the documents whose group has a smaller id: one document of each group stays, with
+    all its columns.  Rows with a null id stay; rows repeated under one id are one document."""
+    groups = near_groups(docs, id_col, text_col, **how)
+    gone = groups.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()
+    return docs.join(gone, docs[id_col] == F.col("__gone"), "left_anti")
+
+
 def op6_simhash_near_dups(spark, sf_dir: str) -> DataFrame:
     return near_groups(table(spark, sf_dir, "documents"))

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chunks
-from .common import bounded_sample, remainder, table, text_or_empty
+from .common import bounded_sample, passing, remainder, table, text_or_empty
 
 #: The documented bounds of the examples.
 MAX_ROWS_PER_CLASS = 4000
@@ -189,42 +189,57 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
     return model
 
 
-def _score(broadcast):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = broadcast.value
+def scorer(broadcast):
+    """A function from texts to (score, nearest examples), with a memo of its own."""
+
+    def make():
+        model: Model = broadcast.value
         memo: dict[str, tuple[str, ...]] = {}
         clean = model.probability(model.votes([]))
-        for b in batches:
-            scores, evidence = [], []
-            for text in b.column(1).to_pylist():
-                parts = text.split()
-                try:
-                    found = [v for v in [memo[c] for c in parts] if v]
-                except KeyError:
-                    if len(memo) > chunks.MEMO_ENTRIES:
-                        memo.clear()
-                    found = []
-                    for c in parts:
-                        v = memo.get(c)
-                        if v is None:
-                            v = model.codes(c)
-                            if len(c) <= chunks.LONGEST_MEMO:
-                                memo[c] = v
-                        if v:
-                            found.append(v)
-                if not found:
-                    scores.append(clean)
-                    evidence.append([])
-                    continue
+
+        def found_in(text: str) -> list[tuple[str, ...]]:
+            parts = text.split()
+            try:
+                return [v for v in [memo[c] for c in parts] if v]
+            except KeyError:
+                pass
+            if len(memo) > chunks.MEMO_ENTRIES:
+                memo.clear()
+            found = []
+            for c in parts:
+                v = memo.get(c)
+                if v is None:
+                    v = model.codes(c)
+                    if len(c) <= chunks.LONGEST_MEMO:
+                        memo[c] = v
+                if v:
+                    found.append(v)
+            return found
+
+        def score(texts: list[str]) -> list[tuple[float, list[tuple[int, float]]]]:
+            out = []
+            for text in texts:
                 counts: Counter = Counter()
-                for v in found:
+                for v in found_in(text):
                     counts.update(v)
-                near = model.index.nearest(model.vector(counts), model.k)
-                scores.append(model.probability(model.votes(near)))
-                evidence.append([{"doc_id": model.examples[d], "label": int(model.labels[d]), "cosine": s} for d, s in near[:3]])
-            kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("label", pa.int32()), ("cosine", pa.float64())]))
+                near = model.index.nearest(model.vector(counts), model.k) if counts else []
+                out.append((model.probability(model.votes(near)) if near else clean, near))
+            return out
+
+        return score
+
+    return make
+
+
+def _score(broadcast):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model, score = broadcast.value, scorer(broadcast)()
+        kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("label", pa.int32()), ("cosine", pa.float64())]))
+        for b in batches:
+            got = score(b.column(1).to_pylist())
+            evidence = [[{"doc_id": model.examples[d], "label": int(model.labels[d]), "cosine": s} for d, s in near[:3]] for _, near in got]
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array(scores, pa.float64()), pa.array(evidence, kind)], ["doc_id", "score", "evidence"]
+                [b.column(0), pa.array([s for s, _ in got], pa.float64()), pa.array(evidence, kind)], ["doc_id", "score", "evidence"]
             )
 
     return run
@@ -247,6 +262,19 @@ def score(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_col
     return rows.mapInArrow(_score(docs.sparkSession.sparkContext.broadcast(model)), SCHEMA)
 
 
+def clean(docs: DataFrame, model: Model | None, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """The rows of docs that score below the threshold, whole; all rows without a model."""
+    if model is None:
+        return docs
+    make = scorer(docs.sparkSession.sparkContext.broadcast(model))
+
+    def scores():
+        score = make()
+        return lambda texts: [s for s, _ in score(texts)]
+
+    return passing(docs, scores, lambda s: s < threshold, text_col)
+
+
 def op7_toxicity(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = train(docs, table(spark, sf_dir, "labels"), remainder(4) != 2)
