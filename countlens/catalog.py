@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from countlens.plans import models, streams, words  # noqa: F401
+from countlens.plans.registry import QUERIES, SQL
+
 
 def queries() -> dict:
-    return {}
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
