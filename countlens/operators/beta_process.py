@@ -16,6 +16,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from countlens.functions.binding import normalised
 from countlens.functions.gamma import lgamma
 from countlens.hashing import HashFamily
 
@@ -76,10 +77,7 @@ def doc_posterior(counts: DataFrame, conc: float, mass: float, disc: float, fami
     mass = mass / family.buckets if family is not None and bucket_mass else mass
     ks = F.sequence(F.lit(0), F.array_min(col).cast("int"))
     log_w = F.transform(ks, lambda k: F.aggregate(col, F.lit(0.0), lambda acc, c: acc + _weights(c, k, conc, mass, disc, novel_mass)))
-    df = counts.withColumn("__l", log_w)
-    df = df.withColumn("__m", F.array_max("__l")).withColumn("__w", F.transform("__l", lambda x: F.exp(x - F.col("__m")))).drop("__l", "__m")
-    df = df.withColumn("__z", F.aggregate("__w", F.lit(0.0), lambda s, x: s + x))
-    return df.withColumn("pmf", F.transform("__w", lambda x: x / F.col("__z"))).drop("__w", "__z")
+    return counts.withColumn("pmf", normalised(log_w))
 
 
 def doc_posterior_single(counts: DataFrame, c: str, conc: float, mass: float, disc: float, **how) -> DataFrame:

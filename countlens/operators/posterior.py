@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from countlens.functions.binding import normalised
 from countlens.functions.gamma import lgamma
 
 #: Longest kernel that is broadcast (8 bytes an entry); beyond it posteriors are summed in blocks.
@@ -177,10 +178,8 @@ def posterior(counts: DataFrame, a: float, col: str = "counts", combine: str = "
         s = F.aggregate("__v", F.lit(0.0), lambda acc, c: acc + F.get("__u", (c - k).cast("int")))
         return s - rows * F.get("__e", k) if combine == "prior_once" else s
 
-    df = df.withColumn("__l", F.transform(F.sequence(F.lit(0), F.array_min("__v").cast("int")), weight)).drop("__u", "__e")
-    df = df.withColumn("__m", F.array_max("__l")).withColumn("__w", F.transform("__l", lambda x: F.exp(x - F.col("__m")))).drop("__l", "__m")
-    df = df.withColumn("__z", F.aggregate("__w", F.lit(0.0), lambda s, x: s + x))
-    done = df.select("__v", F.transform("__w", lambda x: x / F.col("__z")).alias("pmf"))
+    log_w = F.transform(F.sequence(F.lit(0), F.array_min("__v").cast("int")), weight)
+    done = df.select("__v", normalised(log_w).alias("pmf"))
     return keyed.join(done, "__v", "left").drop("__v")
 
 

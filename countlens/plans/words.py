@@ -440,7 +440,7 @@ CLASS = HashFamily(4, 4000)
 
 
 def _class_sql() -> str:
-    stream = f"SELECT l.quality, unnest(regexp_extract_all(lower(d.text), '{twin.WORD}')) AS token FROM documents d JOIN labels l USING (doc_id)"
+    stream = f"SELECT l.quality, d.token FROM (SELECT doc_id, unnest(regexp_extract_all(lower(text), '{twin.WORD}')) AS token FROM documents) d JOIN labels l USING (doc_id)"
     parts = []
     for c in (0, 1):
         parts.append(f"""{twin.cells(f'SELECT token FROM s WHERE quality = {c}', CLASS, f'c{c}')}, {twin.observed('q', CLASS, f'c{c}', f'o{c}', keep='token')},
