@@ -7,8 +7,8 @@ and w becomes allowed wherever u is, leading where v led.  So each merge adds on
 label, and a state is known by its parent and the one arc it lacks; arcs are looked up through that
 chain once and kept in the transition table.
 
-A word has one accepted path, and so does each of its prefixes.  Encoding fills, byte by byte, the
-state in which each prefix ends; decoding emits the labels of the arcs.
+A word has one accepted path, and so does each of its prefixes, so that a place within the word has
+one state.  Encoding follows arcs of the table; decoding emits the labels of the arcs.
 """
 
 from __future__ import annotations
@@ -89,33 +89,45 @@ class TokenAutomaton:
         return ok
 
     def encode(self, word: bytes) -> list[int]:
-        n = len(word)
-        if n == 1:
-            return [self.ids[word]]
+        """The accepted path of a word.  Arcs are tried from the longest label down; a place that no arc
+        leads on from is left and not entered again.  There is one accepted path, so whichever order
+        arcs are tried in finds it, and each place has one state."""
         ids, starts, leads, table, allowed = self.ids, self.starts, self.leads, self.table, self.allowed
-        state: list[int] = [-1] * (n + 1)
-        back: list[tuple[int, int]] = [(0, 0)] * (n + 1)
-        state[0] = 0
-        for i in range(n):
-            s = state[i]
-            if s < 0:
-                raise ValueError("a byte that the vocabulary lacks")
-            j = i + 1
+        t = ids.get(word)
+        if t is not None:
+            return [t]
+        n, i, state = len(word), 0, 0
+        path: list[tuple[int, int, int, list]] = []
+        dead: set[int] = set()
+        while True:
+            found, j = [], i + 1
             while True:
                 piece = word[i:j]
                 t = ids.get(piece)
-                if t is not None and state[j] < 0:
-                    ok = table.get(s << 20 | t)
-                    if allowed(s, t) if ok is None else ok:
-                        state[j], back[j] = leads[t], (i, t)
+                if t is not None:
+                    found.append((j, t))
                 if j >= n or piece not in starts:
                     break
                 j += 1
-        out = []
-        while n:
-            n, t = back[n]
-            out.append(t)
-        return out[::-1]
+            while True:
+                while found:
+                    j, t = found.pop()
+                    if j in dead:
+                        continue
+                    ok = table.get(state << 20 | t)
+                    if allowed(state, t) if ok is None else ok:
+                        break
+                else:
+                    if not path:
+                        raise ValueError("a byte that the vocabulary lacks")
+                    dead.add(i)
+                    i, state, _, found = path.pop()
+                    continue
+                break
+            path.append((i, state, t, found))
+            if j == n:
+                return [p[2] for p in path]
+            i, state = j, leads[t]
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.labels.__getitem__, ids))
@@ -145,12 +157,10 @@ class Codec:
                 out.append(self.special[part])
             else:
                 for w in self.split(part):
-                    out += self.long(w) if len(w) > 4096 else self.automaton.encode(w.encode())
+                    known = self.pieces.memo.get(w[1:]) if w[0] == " " else None
+                    out += self.automaton.encode(w.encode()) if known is None else known
         return tuple(out)
 
-    def long(self, word: str) -> list[int]:
-        return self.automaton.encode(word.encode())
-
     def encode(self, text: str) -> list[int]:
         return list(chain.from_iterable(self.pieces.values(text)))
 
