@@ -306,10 +306,11 @@ def doc_fit(spark, d):
 # Simulated streams
 @query("synthetic_dp")
 def synthetic_dp(spark, d):
-    """Recovery of the concentration and calibration on streams drawn from the prior."""
+    """Recovery of the concentration on streams drawn from the prior.  Tokens are small consecutive integers,
+    which have too little entropy for the plain integer family, so they are hashed as strings."""
     rows = []
     for alpha in (10.0, 100.0, 1000.0):
-        fam = HashFamily(4, int(alpha * 2), fingerprint="int")
+        fam = HashFamily(4, int(alpha * 2))
         s = synth.dp_stream(spark, 20000, alpha, seed=7)
         f = eb.fit_alpha(sk.build_sketch(s, "token", fam), fam)
         rows.append((alpha, round(f.alpha, 3), round(abs(math.log(f.alpha / alpha)), 4), f.at_bound))
@@ -322,7 +323,7 @@ def calibration_pit(spark, d):
     alpha, m = 100.0, 8000
     out = None
     for rows in (1, 4):
-        fam = HashFamily(rows, 200, fingerprint="int")
+        fam = HashFamily(rows, 200)
         s = synth.dp_stream(spark, m, alpha, seed=3)
         seen = sk.prequential_counts(s, "token", ["seq"], fam, block=F.floor(F.col("seq") / 500))
         from pyspark.sql import Window
