@@ -61,6 +61,14 @@ class HashFamily:
         hi, lo = self.limbs(tok)
         return F.array(*(self.bucket(n, hi, lo) for n in range(self.rows)))
 
+    def placed(self, df: DataFrame, tok: str, *keep: str) -> DataFrame:
+        """(keep, row, bucket): each row of df once for each member.  The limbs are columns of a projection
+        of their own, so that the digest is worked out once a token and not once a member."""
+        hi, lo = self.limbs(F.col(tok))
+        limbs = df.select(*keep, hi.alias("__hi"), lo.alias("__lo"))
+        at = F.array(*(self.bucket(n, F.col("__hi"), F.col("__lo")) for n in range(self.rows)))
+        return limbs.select(*keep, F.posexplode(at).alias("row", "bucket"))
+
     # SQL and Python twins ------------------------------------------------------------------------------
     def limbs_sql(self, tok: str) -> tuple[str, str]:
         if self.fingerprint == "int":

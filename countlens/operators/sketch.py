@@ -92,8 +92,7 @@ def build_sketch(df: DataFrame, tok: str, family: HashFamily, weight: str | None
         rows = rows.groupBy("__t").agg(F.sum("__w").alias("__w"))
     elif mode != "cells":
         raise ValueError(f"no mode {mode!r}")
-    placed = rows.select(F.posexplode(family.buckets_of("__t")).alias("row", "bucket"), "__w")
-    return placed.groupBy("row", "bucket").agg(F.sum("__w").alias("cnt"))
+    return family.placed(rows, "__t", "__w").groupBy("row", "bucket").agg(F.sum("__w").alias("cnt"))
 
 
 def merge(*cells: DataFrame) -> DataFrame:

@@ -22,7 +22,7 @@ def stream_sketch(sdf: DataFrame, tok: str, family: HashFamily, ts: str | None =
     if watermark:
         rows = rows.withWatermark(ts, watermark)
     keep = [ts] if window else []
-    placed = rows.select(*keep, F.posexplode(family.buckets_of(tok)).alias("row", "bucket"))
+    placed = family.placed(rows, tok, *keep)
     keys = [F.window(ts, window, slide).alias("window")] if window else []
     return placed.groupBy(*keys, "row", "bucket").agg(F.count("*").alias("cnt"))
 
