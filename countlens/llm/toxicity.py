@@ -24,13 +24,13 @@ from . import chunks
 from .common import bounded_sample, passing, remainder, table, text_or_empty
 
 #: The documented bounds of the examples.
-MAX_ROWS_PER_CLASS = 4000
-MAX_BYTES = 32 << 20
+MAX_ROWS_PER_CLASS = 2500
+MAX_BYTES = 12 << 20
 MAX_TERMS = 4000
 NEAREST = 15
 #: Votes weigh the cosine to this power.
 POWER = 4
-BLOCK = 128
+BLOCK = 512
 THRESHOLD = 0.3
 SCHEMA = "doc_id long, score double, evidence array<struct<doc_id: bigint, label: int, cosine: double>>"
 _WORD = re.compile(r"[^\W\d_]+")
@@ -109,9 +109,13 @@ class Model:
     labels: np.ndarray
     curve: np.ndarray = field(default_factory=lambda: np.zeros(3))
     k: int = NEAREST
+    heads: frozenset = frozenset()
+    memo: dict = field(default_factory=dict)
 
     def codes(self, chunk: str) -> tuple[str, ...]:
         """The terms of a piece that the vocabulary has, alone or repeated."""
+        if not any(w[:3] in self.heads for w in _WORD.findall(chunk.lower())):
+            return ()
         return tuple(t for t in terms(chunk) if t in self.stems)
 
     def coded(self, counts: dict[str, int]) -> dict[int, int]:
@@ -133,45 +137,45 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(x @ self.curve, -30, 30))))
 
 
+def counted(text: str) -> Counter:
+    out: Counter = Counter()
+    for p, times in Counter(text.split()).items():
+        for t in terms(p):
+            out[t] += times
+    return out
+
+
 def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int = NEAREST) -> Model | None:
     """None where only one class or none is labelled."""
+    rows = sorted(rows, key=lambda r: (r[2], r[0]))  # alike examples share blocks, whose bounds then differ
     y = np.array([r[2] for r in rows], int)
     n1, n0 = int(y.sum()), int((1 - y).sum())
     if not n1 or not n0:
         return None
-    counted: list[Counter] = []
     df: tuple[Counter, Counter] = (Counter(), Counter())
-    memo: dict[str, list[str]] = {}
     for _, text, label in rows:
-        c: Counter = Counter()
-        for p, times in Counter(text.split()).items():
-            ts = memo.get(p)
-            if ts is None:
-                ts = memo[p] = terms(p)
-            for t in ts:
-                c[t] += times
-        counted.append(c)
-        df[label].update(with_repeats(c).keys())
-    seen = df[0] | df[1]
-    least = 2 * np.log(max(2, len(seen)))  # a term that goes with the label by chance stays below
+        df[label].update(with_repeats(counted(text)).keys())
+    seen = [t for t in df[1].keys() | df[0].keys() if df[0][t] + df[1][t] >= 3]
+    kinds = len(df[1].keys() | df[0].keys())
+    least = 2 * np.log(max(2, kinds))  # a term that goes with the label by chance stays below
     gain = []
     for t in seen:
         a, b = df[1][t], df[0][t]
-        if a + b >= 3:
-            g = 0.0
-            total = n1 + n0
-            for x, row, col in ((a, a + b, n1), (b, a + b, n0), (n1 - a, total - a - b, n1), (n0 - b, total - a - b, n0)):
-                if x:
-                    g += 2 * x * np.log(x * total / (row * col))
-            if g >= least:
-                gain.append((-g, t))
+        g, total = 0.0, n1 + n0
+        for x, row, col in ((a, a + b, n1), (b, a + b, n0), (n1 - a, total - a - b, n1), (n0 - b, total - a - b, n0)):
+            if x:
+                g += 2 * x * np.log(x * total / (row * col))
+        if g >= least:
+            gain.append((-g, t))
     kept = [t for _, t in sorted(gain, key=lambda x: (x[0], str(x[1])))[:MAX_TERMS]]
     if not kept:
         return None
     vocabulary = {t: n for n, t in enumerate(kept)}
     idf = np.array([np.log((1 + len(rows)) / (1 + df[0][t] + df[1][t])) + 1 for t in kept])
     model = Model(vocabulary, frozenset(t if isinstance(t, str) else t[0] for t in kept), idf, None, [r[0] for r in rows], y, k=k)
-    vectors = [model.vector({t: n for t, n in c.items() if t in model.stems}) for c in counted]
+    del df, seen
+    model.heads = frozenset(t.rstrip("-")[:3] for t in model.stems)
+    vectors = [model.vector({t: n for t, n in counted(text).items() if t in model.stems}) for _, text, _ in rows]
     model.index = BlockMaxIndex(vectors, len(kept))
     x = np.array([model.votes(model.index.nearest(v, k, skip=d)) for d, v in enumerate(vectors)])
     true = np.array([totals.get(0, n0), totals.get(1, n1)], float)
@@ -190,11 +194,12 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
 
 
 def scorer(broadcast):
-    """A function from texts to (score, nearest examples), with a memo of its own."""
+    """A function from texts to (score, nearest examples).  The memo of pieces belongs to the worker's copy
+    of the model, so that tasks after the first find it filled."""
 
     def make():
         model: Model = broadcast.value
-        memo: dict[str, tuple[str, ...]] = {}
+        memo = model.memo
         clean = model.probability(model.votes([]))
 
         def found_in(text: str) -> list[tuple[str, ...]]:
