@@ -14,7 +14,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import table, text_or_empty
+from countlens.functions.binding import let
+
+from .common import table, text_or_empty, written
 
 EDITS = 2
 #: Shorter lines are compared exactly only: two edits would make many of them alike.
@@ -74,16 +76,15 @@ def within_edits(a: Column, b: Column, edits: int) -> Column:
     """
     width = 2 * edits + 1
     full = (1 << width) - 1
-    x, y = F.split(a, ""), F.split(b, "")
 
-    def match(j: Column) -> Column:
+    def match(x: Column, letter: Column, j: Column) -> Column:
         mask = None
         for d in range(-edits, edits + 1):
-            bit = F.when(F.get(x, j + d) == F.get(y, j), 1 << (d + edits)).otherwise(0)
+            bit = F.when(F.get(x, j + d) == letter, 1 << (d + edits)).otherwise(0)
             mask = bit if mask is None else mask.bitwiseOR(bit)
         return mask
 
-    masks = F.transform(F.sequence(F.lit(0), F.length(b) - 1), match)
+    masks = let(F.split(a, ""), lambda x: F.transform(F.split(b, ""), lambda letter, j: match(x, letter, j)))
 
     def group(state: Column, e: int) -> Column:
         return F.shiftright(state, e * width).bitwiseAND(F.lit(full))
@@ -102,9 +103,8 @@ def within_edits(a: Column, b: Column, edits: int) -> Column:
     start = sum(sum(1 << (d + edits) for d in range(e + 1)) << (e * width) for e in range(edits + 1))
     end = F.aggregate(masks, F.lit(start), step)
     shift = F.length(a) - F.length(b) + edits + edits * width
-    reached = F.expr("1")
     return F.when(F.abs(F.length(a) - F.length(b)) > edits, False).otherwise(
-        F.call_function("shiftright", end, shift.cast("int")).bitwiseAND(reached) == 1
+        F.call_function("shiftright", end, shift.cast("int")).bitwiseAND(F.lit(1)) == 1
     )
 
 
@@ -116,34 +116,43 @@ def lines_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return rows.where(F.trim("line") != "").select("doc", "no", "line", F.xxhash64("line").alias("h1"), F.hash("line").alias("h2"))
 
 
+#: Up to so many ids of candidate lines (16 bytes each) are broadcast; more are joined by a shuffle.
+BROADCAST_IDS = 2_000_000
+
+
+def distinct_lines(lines: DataFrame) -> DataFrame:
+    """(h1, h2, line, n, at): each line once, its length, and where it first stands.  Written, so that the
+    texts cross the network once however often they are read after."""
+    kinds = lines.groupBy("h1", "h2").agg(
+        F.first("line").alias("line"), F.max(F.length("line")).alias("n"), F.min(F.struct("doc", "no")).alias("at")
+    )
+    return written(kinds, "distinct-lines")
+
+
 def near_lines(distinct: DataFrame, edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
-    """(h1, h2) of the distinct lines (h1, h2, line, at) that lie within edits of a line with an earlier at."""
-    n = F.length("line").cast("int")
+    """(h1, h2) of the distinct lines that lie within edits of a line with an earlier at.
+
+    Index and probe rows carry 16 bytes each, no text; texts are fetched for candidate lines alone.
+    """
+    line, n = F.col("line"), F.col("n")
     fuzzy = distinct.where(n >= least)
-    index = fuzzy.select("h1", "h2", F.explode(index_keys(F.col("line"), n, edits)).alias("key"))
-    probe = fuzzy.select(
-        F.col("h1").alias("g1"), F.col("h2").alias("g2"), F.explode(probe_keys(F.col("line"), n, edits, least)).alias("key")
-    )
-    a, b = F.struct("h1", "h2"), F.struct(F.col("g1").alias("h1"), F.col("g2").alias("h2"))
-    pairs = (
-        index.join(probe, "key")
-        .where(a != b)
-        .select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
-        .distinct()
-        .select(F.col("a.h1").alias("h1"), F.col("a.h2").alias("h2"), F.col("b.h1").alias("g1"), F.col("b.h2").alias("g2"))
-    )
-    left = distinct.select("h1", "h2", F.col("line").alias("x"), F.col("at").alias("x_at"))
-    right = distinct.select(F.col("h1").alias("g1"), F.col("h2").alias("g2"), F.col("line").alias("y"), F.col("at").alias("y_at"))
-    both = pairs.join(left, ["h1", "h2"]).join(right, ["g1", "g2"])
-    longer = F.length("x") > F.length("y")
-    both = both.select(
-        F.when(longer, F.col("y")).otherwise(F.col("x")).alias("s"),
-        F.when(longer, F.col("x")).otherwise(F.col("y")).alias("t"),
-        F.when(F.col("x_at") > F.col("y_at"), F.struct("h1", "h2")).otherwise(F.struct(F.col("g1").alias("h1"), F.col("g2").alias("h2"))).alias("later"),
-    )
-    close = both.where(mostly_equal(F.col("s"), F.col("t"), F.length("s").cast("int"), edits)).where(
-        within_edits(F.col("s"), F.col("t"), edits)
+    index = fuzzy.select(F.col("h1").alias("a"), F.explode(index_keys(line, n, edits)).alias("key"))
+    probe = fuzzy.select(F.col("h1").alias("b"), F.explode(probe_keys(line, n, edits, least)).alias("key"))
+    pairs = index.join(probe, "key").where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = written(pairs, "candidate-pairs")
+    ids = written(pairs.select(F.col("a").alias("h1")).unionByName(pairs.select(F.col("b").alias("h1"))).distinct(), "candidate-lines")
+    few = ids.count() <= BROADCAST_IDS
+    texts = written(distinct.where(n >= least).join(F.broadcast(ids) if few else ids, "h1", "left_semi"), "candidate-texts")
+    side = lambda id_, text, at: texts.select(F.col("h1").alias(id_), F.col("h2").alias(id_ + "2"), F.col("line").alias(text), F.col("n").alias("n_" + text), F.col("at").alias(at))
+    both = pairs.join(side("a", "x", "x_at"), "a").join(side("b", "y", "y_at"), "b")
+    longer = F.col("n_x") > F.col("n_y")
+    pick = lambda yes, no: F.when(longer, F.col(yes)).otherwise(F.col(no))
+    both = both.where(F.abs(F.col("n_x") - F.col("n_y")) <= edits).select(
+        pick("y", "x").alias("s"), pick("x", "y").alias("t"), pick("n_y", "n_x").alias("n_s"),
+        F.when(F.col("x_at") > F.col("y_at"), F.struct(F.col("a").alias("h1"), F.col("a2").alias("h2")))
+        .otherwise(F.struct(F.col("b").alias("h1"), F.col("b2").alias("h2"))).alias("later"),
     )
+    close = both.where(mostly_equal(F.col("s"), F.col("t"), F.col("n_s"), edits)).where(within_edits(F.col("s"), F.col("t"), edits))
     return close.select("later.h1", "later.h2").distinct()
 
 
@@ -160,8 +169,8 @@ def dropped_lines(
     join back to all occurrences is an equi-join of which Spark can split a skewed side.
     """
     lines = lines_of(docs, id_col, text_col)
-    distinct = lines.groupBy("h1", "h2").agg(F.first("line").alias("line"), F.min(F.struct("doc", "no")).alias("at"))
-    near = near_lines(distinct, edits, least).withColumn("near", F.lit(True))
+    distinct = distinct_lines(lines)
+    near = written(near_lines(distinct, edits, least), "near-lines").withColumn("near", F.lit(True))
     judged = distinct.select("h1", "h2", "at").join(near, ["h1", "h2"], "left")
     return (
         lines.select("doc", "no", "h1", "h2")
