@@ -32,10 +32,13 @@ def scratch(spark: SparkSession, name: str) -> str:
 
 def written(df: DataFrame, name: str) -> DataFrame:
     """The rows of df, written once to the shared folder and read back: lineage ends here, and a
-    lost executor costs no recomputation.  Every reader of the result sees the same rows."""
+    lost executor costs no recomputation.  Every reader of the result sees the same rows.  Nothing
+    refers to the write's shuffles afterwards; a collection on the driver lets Spark's cleaner delete
+    their files now rather than at some later time."""
     spark = df.sparkSession
     path = scratch(spark, name)
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
+    spark._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
