@@ -12,7 +12,7 @@ from __future__ import annotations
 import re
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -23,8 +23,8 @@ from . import chunks
 from .common import bounded_sample, passing, remainder, table, text_or_empty
 
 #: The documented bounds of the training sample.
-MAX_ROWS_PER_CLASS = 4000
-MAX_BYTES = 24 << 20
+MAX_ROWS_PER_CLASS = 3000
+MAX_BYTES = 14 << 20
 MAX_WORDS = 40_000
 WORD_DIM, SHAPE_DIM, HIDDEN = 48, 24, 24
 THRESHOLD = 0.3
@@ -53,6 +53,7 @@ class Model:
     net: list[np.ndarray]
     temperature: float
     shift: float
+    memo: dict = field(default_factory=dict)
 
     def codes(self, chunk: str) -> int:
         m = _CORE.search(chunk.lower()) if len(chunk) <= 200 else None
@@ -152,21 +153,22 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: in
     y = np.array([r[2] for r in rows], float)
     if len(set(y.tolist())) < 2:
         return None
-    split = [t.split() for _, t, _ in rows]
+    number: dict[str, int] = {}
+    seqs = [np.array([number.setdefault(c, len(number)) for c in t.split()], np.int32) for _, t, _ in rows]
+    times = np.bincount(np.concatenate(seqs), minlength=len(number)) if number else np.zeros(0, int)
     words, shapes = Counter(), Counter()
-    form: dict[str, tuple[str, str]] = {}
-    for parts in split:
-        for c in parts:
-            if c not in form:
-                m = _CORE.search(c.lower()) if len(c) <= 200 else None
-                form[c] = (m[0] if m else "", shape(c))
-        words.update(form[c][0] for c in parts)
-        shapes.update(form[c][1] for c in parts)
+    form: list[tuple[str, str]] = []
+    for c, n in zip(number, times.tolist(), strict=True):
+        m = _CORE.search(c.lower()) if len(c) <= 200 else None
+        form.append((m[0] if m else "", shape(c)))
+        words[form[-1][0]] += n
+        shapes[form[-1][1]] += n
     by = lambda c, least, most: {w: n for n, (w, _) in enumerate(sorted(((w, k) for w, k in c.items() if k >= least and w), key=lambda x: (-x[1], x[0]))[:most], 1)}
     word_ids, shape_ids = by(words, 4, MAX_WORDS), by(shapes, 2, 1000)
     model = Model(word_ids, shape_ids, None, None, None, None, [], 1.0, 0.0)
-    memo = {c: word_ids.get(f[0], 0) * 1024 + shape_ids.get(f[1], 0) for c, f in form.items()}
-    codes = [np.array([memo[c] for c in parts], np.int64) for parts in split]
+    code = np.array([word_ids.get(w, 0) * 1024 + shape_ids.get(s, 0) for w, s in form], np.int64)
+    del number, form
+    codes = [code[q] for q in seqs]
     model.vectors = _context([c >> 10 for c in codes], len(word_ids) + 1, WORD_DIM, seed)
     model.shape_vectors = _context([c & 1023 for c in codes], len(shape_ids) + 1, SHAPE_DIM, seed + 1)
     x = np.array([model.pooled(c, len(t)) for c, (_, t, _) in zip(codes, rows, strict=True)])
@@ -191,11 +193,12 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: in
 
 
 def scorer(broadcast):
-    """A function from texts to scores, with a memo of its own."""
+    """A function from texts to scores.  The memo of pieces belongs to the worker's copy of the model, so
+    that tasks after the first find it filled."""
 
     def make():
         model: Model = broadcast.value
-        memo: dict[str, int] = {}
+        memo = model.memo
 
         def codes_of(text: str) -> np.ndarray:
             parts = text.split()
