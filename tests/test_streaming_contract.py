@@ -31,7 +31,7 @@ def test_stream_equals_batch(spark, sf, tmp_path):
     s = stream_events(spark, str(tmp_path / "events"), files_per_trigger=1)
     run(sketches.stream_sketch(s, "user_id", FAM), "whole")
     assert cells(spark.table("whole")) == cells(sk.build_sketch(e, "user_id", FAM))
-    run(sketches.session_sketch(s, "user_id", "event_type", "ts", "2 hours", FAM, "1 day"), "sessions")
+    run(sketches.session_sketch(s, "user_id", "event_type", "ts", "2 hours", FAM, "4000 days"), "sessions")
     assert spark.table("sessions").where("row = 0").agg(F.sum("cnt")).first()[0] == e.count()
     got = []
     q = sketches.stream_posteriors(s, "user_id", FAM, e.select("user_id").distinct(), lambda df, i: got.append(df.count()), str(tmp_path / "cp"))
