@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from countlens.llm import line_dedup, packing, quality, simhash, toxicity
+from countlens.llm import line_dedup, near_sets, packing, quality, toxicity
 from countlens.llm.common import remainder, table, written
 
 
@@ -34,10 +34,9 @@ def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays.  Copies with a fifth of their shingles changed
-    differ in up to six bits or more, so the budget is wider here than for the links of the query, and
-    a second fingerprint over five-word shingles guards against chance."""
-    return simhash.one_of_each(docs, budget=6, blocks=9, guard=(5, 20))
+    """One document of each group of near copies stays.  A link is a Jaccard similarity of 0.8 or more
+    of five-word shingles, confirmed on the sets; fingerprints only find the closest copies first."""
+    return near_sets.one_of_each(docs)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
