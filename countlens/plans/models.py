@@ -180,7 +180,7 @@ CUSTOMERS = HashFamily(4, 128, fingerprint="int")
 def near_uniform_customers(spark, d):
     """Concentration above the buckets: distributions fall and the mode is 0."""
     o = load(spark, d, "orders")
-    seen = sk.observed_counts(sk.build_sketch(o, "o_custkey", CUSTOMERS), base.exact_counts(o, "o_custkey"), "token", CUSTOMERS).where(F.array_min("counts") <= 400)
+    seen = sk.observed_counts(sk.build_sketch(o, "o_custkey", CUSTOMERS), base.exact_counts(o, "o_custkey"), "token", CUSTOMERS)
     return post.summaries(seen, 10.6).select("token", "eta", F.round("mean", 3).alias("mean"), "median", "map")
 
 
@@ -251,10 +251,10 @@ w AS (SELECT counts, k, exp(l - max(l) OVER (PARTITION BY counts)) AS w FROM l),
 SELECT o.token, o.df, round(s.mean, 4) AS mean FROM obs o JOIN s ON s.counts = list_sort(o.counts)"""
 
 
-def _doc_post(sets, fam, conc, mass, disc, limit, pick):
+def _doc_post(sets, fam, conc, mass, disc, pick=None):
     cells = bp.build_document_sketch(sets, "tokens", fam)
-    q = bp.document_frequency(sets, "tokens").where(pick)
-    seen = sk.observed_counts(cells, q, "token", fam).where(F.array_min("counts") <= limit).withColumn("v", F.array_sort("counts"))
+    q = bp.document_frequency(sets, "tokens").where(F.lit(True) if pick is None else pick)
+    seen = sk.observed_counts(cells, q, "token", fam).withColumn("v", F.array_sort("counts"))
     done = bp.doc_posterior(seen.select("v").distinct(), conc, mass, disc, fam, col="v").select("v", est.mean(F.col("pmf")).alias("mean"))
     return seen.join(done, "v").select("token", "df", F.round("mean", 4).alias("mean"))
 
@@ -262,12 +262,12 @@ def _doc_post(sets, fam, conc, mass, disc, limit, pick):
 @query("doc_post_words", _doc_post_sql(_doc_set_sql(), DOCS, CONC, MASS, DISC, 150, "substr(md5(token), 1, 1) = '0'"))
 def doc_post_words(spark, d):
     """Document frequencies of words picked by a digest."""
-    return _doc_post(tk.document_sets(load(spark, d, "documents")), DOCS, CONC, MASS, DISC, 150, F.substring(F.md5(F.col("token").cast("binary")), 1, 1) == "0")
+    return _doc_post(tk.document_sets(load(spark, d, "documents")), DOCS, CONC, MASS, DISC, F.substring(F.md5(F.col("token").cast("binary")), 1, 1) == "0")
 
 
 @query("doc_post_baskets", _doc_post_sql("SELECT DISTINCT l_orderkey AS doc, l_partkey AS token FROM lineitem", BASKETS, 1.0, 4.0, 0.1, 150, "TRUE").replace("SELECT token, count(*) AS w FROM", "SELECT token, count(*) AS w FROM"))
 def doc_post_baskets(spark, d):
-    return _doc_post(tk.baskets(load(spark, d, "lineitem")), BASKETS, 1.0, 4.0, 0.1, 150, F.lit(True))
+    return _doc_post(tk.baskets(load(spark, d, "lineitem")), BASKETS, 1.0, 4.0, 0.1)
 
 
 CONVERSATIONS = HashFamily(4, 8000)

@@ -209,8 +209,8 @@ SMALL = "list_min(counts) <= 200"
 
 @query("post_words_native", f"WITH {OBS}, few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.top AS BIGINT) AS map, CAST(s.lo AS BIGINT) AS lo, CAST(s.hi AS BIGINT) AS hi FROM few o JOIN sm s ON s.counts = list_sort(o.counts)")
 def post_words_native(spark, d):
-    """Whole distributions in built-in functions, for tokens with up to 200 in their smallest counter."""
-    seen = observed(spark, d).where(F.array_min("counts") <= 200)
+    """Whole distributions in built-in functions, for every test token.  The SQL stops at counters of 200."""
+    seen = observed(spark, d)
     vectors = seen.select(F.array_sort("counts").alias("v")).distinct()
     p = F.col("pmf")
     ci = est.credible_interval(p, 0.9)
@@ -221,7 +221,7 @@ def post_words_native(spark, d):
 
 @query("post_words_tail_prob", f"WITH {OBS}, few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A)}, t AS (SELECT counts, sum(CASE WHEN k >= 10 THEN p ELSE 0 END) AS p10, sum(CASE WHEN k = 0 THEN p ELSE 0 END) AS p0, sum(CASE WHEN p > 0 THEN -p * ln(p) ELSE 0 END) AS entropy FROM pm GROUP BY counts) SELECT o.token, round(t.p10, 6) AS p10, round(t.p0, 6) AS p0, round(t.entropy, 6) AS entropy FROM few o JOIN t ON t.counts = list_sort(o.counts)")
 def post_words_tail_prob(spark, d):
-    seen = observed(spark, d).where(F.array_min("counts") <= 200)
+    seen = observed(spark, d)
     vectors = seen.select(F.array_sort("counts").alias("v")).distinct()
     p = F.col("pmf")
     done = post.posterior(vectors, A, "v").select("v", est.prob_at_least(p, 10).alias("p10"), F.element_at(p, 1).alias("p0"), est.entropy(p).alias("entropy"))
@@ -231,7 +231,7 @@ def post_words_tail_prob(spark, d):
 @query("post_words_prior_once", f"WITH {OBS}, n AS (SELECT sum(cnt) AS m FROM cells WHERE row = 0), few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A, m='(SELECT m FROM n)', alpha=ALPHA)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median FROM few o JOIN sm s ON s.counts = list_sort(o.counts)")
 def post_words_prior_once(spark, d):
     c = cells(spark, d).persist()
-    seen = sk.observed_counts(c, queries_with_truth(spark, d), "token", FAMILY).where(F.array_min("counts") <= 200)
+    seen = sk.observed_counts(c, queries_with_truth(spark, d), "token", FAMILY)
     return post.summaries(seen, A, combine="prior_once", m=sk.total(c), alpha=ALPHA).select("token", F.round("mean", 3).alias("mean"), "median")
 
 
