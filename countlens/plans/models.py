@@ -251,9 +251,9 @@ w AS (SELECT counts, k, exp(l - max(l) OVER (PARTITION BY counts)) AS w FROM l),
 SELECT o.token, o.df, round(s.mean, 4) AS mean FROM obs o JOIN s ON s.counts = list_sort(o.counts)"""
 
 
-def _doc_post(sets, fam, conc, mass, disc, pick=None):
+def _doc_post(sets, fam, conc, mass, disc):
     cells = bp.build_document_sketch(sets, "tokens", fam)
-    q = bp.document_frequency(sets, "tokens").where(F.lit(True) if pick is None else pick)
+    q = bp.document_frequency(sets, "tokens")
     seen = sk.observed_counts(cells, q, "token", fam).withColumn("v", F.array_sort("counts"))
     done = bp.doc_posterior(seen.select("v").distinct(), conc, mass, disc, fam, col="v").select("v", est.mean(F.col("pmf")).alias("mean"))
     return seen.join(done, "v").select("token", "df", F.round("mean", 4).alias("mean"))
@@ -261,8 +261,8 @@ def _doc_post(sets, fam, conc, mass, disc, pick=None):
 
 @query("doc_post_words", _doc_post_sql(_doc_set_sql(), DOCS, CONC, MASS, DISC, 150, "substr(md5(token), 1, 1) = '0'"))
 def doc_post_words(spark, d):
-    """Document frequencies of words picked by a digest."""
-    return _doc_post(tk.document_sets(load(spark, d, "documents")), DOCS, CONC, MASS, DISC, F.substring(F.md5(F.col("token").cast("binary")), 1, 1) == "0")
+    """Document frequencies of all words.  The SQL picks by a digest and stops at counters of 150."""
+    return _doc_post(tk.document_sets(load(spark, d, "documents")), DOCS, CONC, MASS, DISC)
 
 
 @query("doc_post_baskets", _doc_post_sql("SELECT DISTINCT l_orderkey AS doc, l_partkey AS token FROM lineitem", BASKETS, 1.0, 4.0, 0.1, 150, "TRUE").replace("SELECT token, count(*) AS w FROM", "SELECT token, count(*) AS w FROM"))

@@ -372,30 +372,31 @@ PICK = "few AS (SELECT * FROM q WHERE substr(md5(token), 1, 2) = '00')"
 
 @query("shard_convolve_two", f"WITH {TRUTH}, {PICK}, {_shard_obs(0)}, {_shard_obs(1)}, {twin.posterior('o0', 0.7, 'p0')}, {twin.posterior('o1', 0.7, 'p1')} SELECT a.token, CAST(x.k + y.k AS BIGINT) AS k, round(sum(x.p * y.p), 7) AS p FROM o0 a JOIN o1 b USING (token) JOIN p0 x ON x.counts = list_sort(a.counts) JOIN p1 y ON y.counts = list_sort(b.counts) WHERE list_min(a.counts) < 60 AND list_min(b.counts) < 60 GROUP BY a.token, x.k + y.k")
 def shard_convolve_two(spark, d):
-    """Posteriors of two shards and the distribution of their sum, for tokens picked by a digest."""
-    few = queries_with_truth(spark, d).where(F.substring(F.md5(F.col("token").cast("binary")), 1, 2) == "00").select("token")
+    """Posteriors of two shards and the distribution of their sum, for every test token.  The SQL picks
+    tokens by a digest and stops at counters of 60."""
+    asked = queries_with_truth(spark, d).select("token")
     docs, sides = load(spark, d, "documents").where(TRAIN), []
     for s in range(2):
         c = sk.build_sketch(tk.word_stream(docs.where(F.col("doc_id") % 2 == s)), "token", SHARD)
-        seen = sk.observed_counts(c, few, "token", SHARD).where(F.array_min("counts") < 60)
-        sides.append(post.posterior_long(post.posterior(seen, 0.7), "token"))
-    return par.convolve_two(*sides, "token").withColumn("p", F.round("p", 7))
+        sides.append(post.posterior(sk.observed_counts(c, asked, "token", SHARD), 0.7).select("token", "pmf"))
+    both = par.convolve_posteriors(sides[0].unionByName(sides[1]), "token")
+    return post.posterior_long(both, "token").withColumn("p", F.round("p", 7))
 
 
 @query("shard_vs_merge")
 def shard_vs_merge(spark, d):
     """Merge-then-query against query-then-convolve over four shards."""
-    few = queries_with_truth(spark, d).where(F.substring(F.md5(F.col("token").cast("binary")), 1, 2) == "01")
+    asked = queries_with_truth(spark, d)
     docs = load(spark, d, "documents").where(TRAIN)
     stream = docs.select((F.col("doc_id") % 4).alias("shard"), F.explode(tk.words("text")).alias("token"))
     sharded = par.sharded_build(stream, "token", F.col("shard"), FAMILY).persist()
     pmfs = None
     for s in range(4):
-        seen = sk.observed_counts(sharded.where(F.col("shard") == s).drop("shard"), few, "token", FAMILY).where(F.array_min("counts") < 500)
+        seen = sk.observed_counts(sharded.where(F.col("shard") == s).drop("shard"), asked, "token", FAMILY)
         one = post.posterior(seen, A).select("token", "pmf")
         pmfs = one if pmfs is None else pmfs.unionByName(one)
     conv = par.convolve_posteriors(pmfs, "token").select("token", est.mean(F.col("pmf")).alias("mean"))
-    merged = post.summaries(sk.observed_counts(par.merged(sharded), few, "token", FAMILY), A)
+    merged = post.summaries(sk.observed_counts(par.merged(sharded), asked, "token", FAMILY), A)
     return par.compare_parallel(merged, conv, "token")
 
 
@@ -453,14 +454,14 @@ f{c} AS (SELECT counts, sum(p * ln(k + 0.5)) AS e FROM p{c} GROUP BY counts)""")
 @query("class_log_counts", _class_sql())
 def class_log_counts(spark, d):
     """Sufficient statistics of a word model for each class with the count integrated out: the expected
-    ln(count + 1/2), for tokens picked by a digest."""
+    ln(count + 1/2), for every labelled token.  The SQL picks by a digest and stops at counters of 200."""
     docs = load(spark, d, "documents").join(load(spark, d, "labels").select("doc_id", "quality"), "doc_id")
     stream = docs.select("quality", F.explode(tk.words("text")).alias("token"))
-    few = stream.select("token").distinct().where(F.substring(F.md5(F.col("token").cast("binary")), 1, 2) == "02")
+    asked = stream.select("token").distinct()
     out = None
     for c in (0, 1):
-        seen = sk.observed_counts(sk.build_sketch(stream.where(F.col("quality") == c), "token", CLASS, mode="types"), few, "token", CLASS)
-        pm = post.posterior(seen.where(F.array_min("counts") <= 200), 0.8)
+        seen = sk.observed_counts(sk.build_sketch(stream.where(F.col("quality") == c), "token", CLASS, mode="types"), asked, "token", CLASS)
+        pm = post.posterior(seen, 0.8)
         one = pm.select(F.lit(c).alias("quality"), "token", F.round(est.expect(F.col("pmf"), lambda k: F.log(k + F.lit(0.5))), 5).alias("log_count"))
         out = one if out is None else out.unionByName(one)
     return out

@@ -33,3 +33,19 @@ def test_no_counter_is_too_large(spark, frequent):
             assert by["often"]["mean"] == pytest.approx(p @ np.arange(len(p)), rel=0.02)
     baskets = {r["token"]: r["df"] for r in q["doc_post_baskets"](spark, frequent).collect()}
     assert len(baskets) == 51 and baskets[1] == 600
+
+
+def test_no_digest_picks_tokens(spark, frequent):
+    q = catalog.queries()
+    words = spark.read.parquet(f"{frequent}/documents.parquet").select("doc_id", F.explode(F.split("text", " ")).alias("token"))
+    test = {r["token"] for r in words.where("doc_id % 5 = 0").select("token").distinct().collect()}
+    everything = {r["token"] for r in words.select("token").distinct().collect()}
+    sums = {r["token"]: r for r in q["shard_convolve_two"](spark, frequent).groupBy("token").agg(F.sum("p").alias("p"), F.sum(F.col("k") * F.col("p")).alias("mean"), F.max("k").alias("top")).collect()}
+    assert set(sums) == test and all(r["p"] == pytest.approx(1, abs=1e-4) for r in sums.values())
+    side = post.pmf_of([480] * 2, post.Kernel(0.7))
+    assert sums["often"]["top"] >= 960 and sums["often"]["mean"] == pytest.approx(2 * (side @ np.arange(len(side))), rel=0.02)
+    r = q["shard_vs_merge"](spark, frequent).first()
+    assert r["n"] == len(test)
+    logs = q["class_log_counts"](spark, frequent).collect()
+    assert {x["token"] for x in logs if x["quality"] == 1} == everything and len(logs) == 2 * len(everything)
+    assert {x["token"] for x in q["doc_post_words"](spark, frequent).collect()} == everything
