@@ -100,11 +100,23 @@ class BetaFit:
     documents: int
 
 
-def fit_beta_process(docs: DataFrame, tokens: str, sample_docs: int = 2000, seed: int = 42, doc: str = "doc") -> BetaFit:
-    """Maximum likelihood of the three-parameter buffet on a bounded sample of documents, drawn by a hash
-    of the id.  The sample's document-frequency histogram is all that is collected; given (conc, disc) the
-    mass is the distinct tokens over the summed rates of new ones."""
-    some = docs.orderBy(F.xxhash64(F.col(doc), F.lit(seed))).limit(sample_docs).select(doc, tokens)
+def _log_rise(x: float, d: float) -> float:
+    """ln Gamma(x + d) - ln Gamma(x); far out by its expansion, never as a difference of large numbers."""
+    return math.lgamma(x + d) - math.lgamma(x) if x < 1e5 else d * math.log(x + (d - 1) / 2)
+
+
+def total_novel_rate(m: int, conc: float, disc: float) -> float:
+    """Sum over the first m documents of the expected new tokens in each, for unit mass: the terms are
+    differences of Gamma(n + conc + disc) / Gamma(n + conc).  No discount is the limit of a small one."""
+    d = max(disc, 1e-6)
+    return conc * math.expm1(_log_rise(m + conc, d) - _log_rise(conc, d)) / d
+
+
+def fit_beta_process(docs: DataFrame, tokens: str, sample_docs: int | None = None, seed: int = 42, doc: str = "doc") -> BetaFit:
+    """Maximum likelihood of the three-parameter buffet on all documents, or on sample_docs of them drawn
+    by a hash of the id.  The document-frequency histogram is all that is collected; given (conc, disc)
+    the mass is the distinct tokens over the summed rates of new ones."""
+    some = docs if sample_docs is None else docs.orderBy(F.xxhash64(F.col(doc), F.lit(seed))).limit(sample_docs).select(doc, tokens)
     m = some.count()
     hist = document_frequency(some, tokens).groupBy("df").agg(F.count("*").alias("n")).collect()
     k = np.array([r["df"] for r in hist], float)
@@ -112,10 +124,9 @@ def fit_beta_process(docs: DataFrame, tokens: str, sample_docs: int = 2000, seed
     if not len(k):
         return BetaFit(1.0, 0.0, 0.0, 0.0, m)
     lg = np.vectorize(math.lgamma)
-    ms = np.arange(m, dtype=float)
 
     def at(conc: float, disc: float) -> tuple[float, float]:
-        rate = np.exp(math.lgamma(1 + conc) - math.lgamma(conc + disc) + lg(ms + conc + disc) - lg(ms + 1 + conc)).sum()
+        rate = total_novel_rate(m, conc, disc)
         mass = n.sum() / rate
         per = math.lgamma(1 + conc) - math.lgamma(1 - disc) - math.lgamma(conc + disc) - math.lgamma(m + conc)
         ll = n.sum() * math.log(mass) - mass * rate + float(n @ (per + lg(k - disc) + lg(m - k + conc + disc)))

@@ -299,7 +299,7 @@ def doc_collisions(spark, d):
 
 @query("doc_fit")
 def doc_fit(spark, d):
-    f = bp.fit_beta_process(tk.document_sets(load(spark, d, "documents")), "tokens", 500)
+    f = bp.fit_beta_process(tk.document_sets(load(spark, d, "documents")), "tokens")
     return spark.createDataFrame([(f.conc, f.mass, f.disc, f.loglik, f.documents)], "conc double, mass double, disc double, loglik double, documents long")
 
 

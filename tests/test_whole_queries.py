@@ -1,10 +1,13 @@
 """Queries answer for every token, also those whose counters are large."""
 
+import math
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from countlens import catalog
+from countlens.operators import beta_process as bp
 from countlens.operators import posterior as post
 
 
@@ -49,3 +52,12 @@ def test_no_digest_picks_tokens(spark, frequent):
     logs = q["class_log_counts"](spark, frequent).collect()
     assert {x["token"] for x in logs if x["quality"] == 1} == everything and len(logs) == 2 * len(everything)
     assert {x["token"] for x in q["doc_post_words"](spark, frequent).collect()} == everything
+
+
+def test_document_fit_reads_all_documents(spark, tmp_path):
+    for m, conc, disc in ((1, 0.5, 0.3), (700, 2.0, 0.6), (3000, 40.0, 0.0), (200_000, 0.01, 0.2)):
+        one_by_one = sum(math.exp(math.lgamma(1 + conc) - math.lgamma(conc + disc) + math.lgamma(x + conc + disc) - math.lgamma(x + 1 + conc)) for x in range(m))
+        assert bp.total_novel_rate(m, conc, disc) == pytest.approx(one_by_one, rel=1e-4)
+    docs = spark.range(900).select(F.col("id").alias("doc_id"), F.concat(F.lit("all "), F.translate(F.col("id").cast("string"), "0123456789", "abcdefghij")).alias("text"))
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    assert catalog.queries()["doc_fit"](spark, str(tmp_path)).first()["documents"] == 900
