@@ -159,11 +159,13 @@ def inner_product(a: DataFrame, b: DataFrame) -> DataFrame:
 
 
 def build_dyadic(df: DataFrame, tok: str, bits: int, family: HashFamily) -> DataFrame:
-    """(level, row, bucket, cnt): a sketch of the dyadic interval numbers at each level."""
+    """(level, row, bucket, cnt): a sketch of the dyadic interval numbers at each level.  A key outside
+    0..2^bits-1 is an error; null keys don't count."""
     if family.fingerprint != "int":
         raise ValueError("dyadic sketches take integer tokens")
     x = F.col(tok).cast("long")
-    levels = df.where(x.between(0, (1 << bits) - 1)).select(
+    x = F.when(x.between(0, (1 << bits) - 1), x).otherwise(F.raise_error(F.lit(f"a key lies outside the {bits} bits of the sketch")).cast("long"))
+    levels = df.where(F.col(tok).isNotNull()).select(
         F.explode(F.transform(F.sequence(F.lit(0), F.lit(bits)), lambda v: F.struct(v.alias("level"), F.call_function("shiftright", x, v).alias("node")))).alias("s")
     )
     placed = levels.select("s.level", F.posexplode(family.buckets_of(F.col("s.node"))).alias("row", "bucket"))
@@ -172,7 +174,9 @@ def build_dyadic(df: DataFrame, tok: str, bits: int, family: HashFamily) -> Data
 
 def dyadic_cover(lo: int, hi: int, bits: int) -> list[tuple[int, int]]:
     """(level, node) intervals that make up lo..hi: two at most on each level."""
-    lo, hi, out, level = max(lo, 0), min(hi, (1 << bits) - 1), [], 0
+    if lo < 0 or hi >= 1 << bits:
+        raise ValueError(f"the range {lo}..{hi} lies outside {bits} bits")
+    out, level = [], 0
     while lo <= hi:
         if lo & 1:
             out.append((level, lo))

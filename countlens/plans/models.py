@@ -151,8 +151,10 @@ def _range_sql() -> str:
 
 @query("cm_range_partkey", _range_sql())
 def cm_range_partkey(spark, d):
-    cells = sk.build_dyadic(load(spark, d, "lineitem"), "l_partkey", BITS, DYADIC)
-    return sk.range_query(cells, RANGES, BITS, DYADIC)
+    """Levels enough for the largest key; the SQL stops at BITS."""
+    li = load(spark, d, "lineitem")
+    bits = max(BITS, int(li.agg(F.max("l_partkey")).first()[0] or 0).bit_length())
+    return sk.range_query(sk.build_dyadic(li, "l_partkey", bits, DYADIC), RANGES, bits, DYADIC)
 
 
 TYPES = HashFamily(4, 16)

@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 from countlens import catalog
 from countlens.operators import beta_process as bp
 from countlens.operators import posterior as post
+from countlens.operators import sketch as sk
+from countlens.plans import models
 
 
 @pytest.fixture(scope="module")
@@ -61,3 +63,14 @@ def test_document_fit_reads_all_documents(spark, tmp_path):
     docs = spark.range(900).select(F.col("id").alias("doc_id"), F.concat(F.lit("all "), F.translate(F.col("id").cast("string"), "0123456789", "abcdefghij")).alias("text"))
     docs.write.parquet(f"{tmp_path}/documents.parquet")
     assert catalog.queries()["doc_fit"](spark, str(tmp_path)).first()["documents"] == 900
+
+
+def test_dyadic_sketch_holds_all_keys(spark, tmp_path, monkeypatch):
+    spark.range(20_000).select(F.col("id").alias("l_partkey")).write.parquet(f"{tmp_path}/lineitem.parquet")
+    monkeypatch.setattr(models, "RANGES", [(0, 19_999), (4000, 6000)])
+    got = {(r["lo"], r["hi"]): r["estimate"] for r in catalog.queries()["cm_range_partkey"](spark, str(tmp_path)).collect()}
+    assert got[0, 19_999] >= 20_000 and got[4000, 6000] >= 2001
+    with pytest.raises(ValueError):
+        sk.dyadic_cover(0, 16, 4)
+    with pytest.raises(Exception, match="outside the 4 bits"):
+        sk.build_dyadic(spark.range(17), "id", 4, models.DYADIC).collect()
