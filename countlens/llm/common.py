@@ -1,4 +1,4 @@
-"""Helpers shared by the training-data operators: table access and shared scratch tables."""
+"""Helpers shared by the training-data operators: table access, shared scratch tables, labelled samples."""
 
 from __future__ import annotations
 
@@ -14,32 +14,61 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one in tests."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or the checkpoint folder set on the
+    context.  Where neither is set, a temporary folder on a local master, and on a cluster a folder in
+    the warehouse, which is shared as well."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if at:
         return at
-    found = spark.sparkContext.getCheckpointDir()
-    if found:
-        return found
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="countlens-", dir="/tmp"))
-    return spark.sparkContext.getCheckpointDir()
+    context = spark.sparkContext
+    if not context.getCheckpointDir():
+        if context.master.startswith("local"):
+            own = tempfile.mkdtemp(prefix="countlens-")
+        else:
+            own = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/countlens-scratch"
+        context.setCheckpointDir(own)
+    return context.getCheckpointDir()
+
+
+def _filesystem(spark: SparkSession, path: str):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at, at.getFileSystem(spark._jsc.hadoopConfiguration())
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path under the shared folder, one for each call."""
-    return f"{shared_dir(spark)}/countlens/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+    """A fresh path under the shared folder, one for each call.  The application's scratch folder is deleted
+    when its driver ends."""
+    root = f"{shared_dir(spark)}/countlens/{spark.sparkContext.applicationId}"
+    at, files = _filesystem(spark, root)
+    if not files.exists(at):
+        files.mkdirs(at)
+        files.deleteOnExit(at)
+    return f"{root}/{name}-{uuid.uuid4().hex}"
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
     """The rows of df, written once to the shared folder and read back: lineage ends here, and a
-    lost executor costs no recomputation.  Every reader of the result sees the same rows.  Nothing
-    refers to the write's shuffles afterwards; a collection on the driver lets Spark's cleaner delete
-    their files now rather than at some later time."""
-    spark = df.sparkSession
-    path = scratch(spark, name)
+    lost executor costs no recomputation.  Every reader of the result sees the same rows."""
+    path = scratch(df.sparkSession, name)
     df.write.option("compression", "zstd").parquet(path)
-    spark._jvm.System.gc()
-    return spark.read.schema(df.schema).parquet(path)
+    back = df.sparkSession.read.schema(df.schema).parquet(path)
+    back.scratch_path = path
+    return back
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes tables made by written that nothing reads any more."""
+    for t in tables:
+        at, files = _filesystem(t.sparkSession, t.scratch_path)
+        files.delete(at, True)
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that df has not, in whatever case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def text_or_empty(col: str = "text"):
@@ -53,11 +82,12 @@ def bounded_sample(
     hash of the id, and how many labelled ids each class has in all.
 
     keep is a predicate on doc_id: rows outside it are never looked at.  The list of ids is bounded by
-    2 * max_rows_per_class before it is broadcast.  The texts that reach the driver are bounded by
-    max_bytes as well: whole texts are left out once the sum is reached, none is cut.  Rows with a null
-    label or a null id are not used; an id labelled twice counts once, with its largest label.
+    2 * max_rows_per_class before it is broadcast.  An id with several rows counts once, with the least
+    of its texts; copies collapse on the cluster.  The texts that reach the driver hold max_bytes at
+    most: whole texts are left out once the sum is reached, none is cut, and a text longer than that
+    alone is not used.  Rows with a null label or a null id are not used; an id labelled twice counts
+    once, with its largest label.
     """
-    spark = docs.sparkSession
     ids = (
         labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y"))
         .where(F.col("doc_id").isNotNull() & F.col("y").isin(0, 1))
@@ -70,21 +100,19 @@ def bounded_sample(
     picked = [ids.where(F.col("y") == y).orderBy("o", "doc_id").limit(max_rows_per_class) for y in (0, 1)]
     chosen = picked[0].unionByName(picked[1])
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    found = written(rows.where(keep).join(F.broadcast(chosen), "doc_id"), "labelled-sample")
-    sizes = found.select("o", "doc_id", F.octet_length("text").alias("n")).collect()
-    used, want = 0, set()
-    for r in sorted(sizes):
-        if r["doc_id"] not in want and (used + r["n"] <= max_bytes or not want):
+    found = rows.where(keep).join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "y", "o").agg(F.min("text").alias("text"))
+    found = written(found, "labelled-sample")
+    used, want = 0, []
+    for r in found.select("o", "doc_id", F.octet_length("text").alias("n")).orderBy("o", "doc_id").collect():
+        if used + r["n"] <= max_bytes:
             used += r["n"]
-            want.add(r["doc_id"])
+            want.append(r["doc_id"])
     if not want:
         return [], totals
-    ids_df = spark.createDataFrame([(i,) for i in sorted(want)], "doc_id long")
-    out = {}
-    for r in found.join(F.broadcast(ids_df), "doc_id").select("doc_id", "text", "y").collect():
-        if r["doc_id"] not in out or r["text"] < out[r["doc_id"]][0]:
-            out[r["doc_id"]] = (r["text"], r["y"])
-    return [(i, *out[i]) for i in sorted(out)], totals
+    wanted = docs.sparkSession.createDataFrame([(i,) for i in want], "doc_id long")
+    got = found.join(F.broadcast(wanted), "doc_id", "left_semi").select("doc_id", "text", "y").collect()
+    discard(found)
+    return sorted((r["doc_id"], r["text"], r["y"]) for r in got), totals
 
 
 def remainder(divisor: int):

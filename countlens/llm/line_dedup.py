@@ -3,20 +3,27 @@
 All of it is DataFrame expressions.  Two strings within e edits of each other share at least one of the
 e + 1 segments of the shorter one, at a place that the edits to its left and right allow.  So each
 distinct line is indexed under the hashes of its segments, and probes, for each length that it may be
-compared with, the hashes of its own substrings that such a segment could be.  Candidates must then
-agree on most of eight finer segments, and those that do are verified by an edit automaton whose
-states are bits of a word: one bit for each diagonal of the band, one group of bits for each number
-of edits.
+compared with, the hashes of its own substrings that such a segment could be.
+
+A key that many lines share is split further, without loss: an edit changes the letters of two classes
+at most, so of 2 e + 2 classes of letters two keep their whole subsequence, and both lines meet under
+the segment and those two subsequences.  Each line is first compared with the earliest one under each
+of its keys; only lines that this doesn't prove near are compared with the rest.  Candidates must have
+nearly the same letters and agree on most of eight finer segments; those that do are verified by an
+edit automaton whose states are bits of a word: one bit for each diagonal of the band, one group of
+bits for each number of edits.
 """
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from countlens.functions.binding import let
 
-from .common import table, text_or_empty, written
+from .common import discard, table, text_or_empty, unused, written
 
 EDITS = 2
 #: Shorter lines are compared exactly only: two edits would make many of them alike.
@@ -42,13 +49,16 @@ def index_keys(line: Column, n: Column, edits: int) -> Column:
 
 def probe_keys(line: Column, m: Column, edits: int, least: int) -> Column:
     """Keys of the substrings of a line of length m that can be segment i of a line of length m - shorter:
-    i edits at most lie before it, edits - i at most after it."""
+    i edits at most lie before it, edits - i at most after it.  Its own segments are left out: they are
+    its index keys."""
     out = []
     for shorter in range(edits + 1):
         n = (m - shorter).cast("int")
         for i in range(edits + 1):
             start, length = segment(n, i, edits + 1)
             for move in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1):
+                if not shorter and not move:
+                    continue
                 at = start + move
                 fits = (n >= least) & (at >= 1) & (at + length - 1 <= m)
                 out.append(F.when(fits, _key(n, i, F.substring(line, at, length))))
@@ -108,41 +118,82 @@ def within_edits(a: Column, b: Column, edits: int) -> Column:
     )
 
 
+#: Letters whose counts are compared before two lines are.
+LETTERS = "abcdefghijklmnopqrstuvwxyz"
+#: White space that a blank line may consist of.
+BLANK = " \t\r\x0b\x0c"
+#: A line with more than this share of all repeats is broadcast; there are fewer of them than its inverse.
+FREQUENT = 1 / 50_000
+#: Up to so many ids of candidate lines (16 bytes each) are broadcast; more are joined by a shuffle.
+BROADCAST_IDS = 2_000_000
+
+
 def lines_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc, no, line, h1, h2): lines that hold more than white space, numbered from 0 within their text.
-    h1 and h2 are 96 bits that stand for the line."""
+    """(doc, th, no, line, h1, h2): lines that hold more than white space, numbered from 0 within their text.
+    doc and th, a hash of the text, stand for the document; h1 and h2 are 96 bits that stand for the line."""
     text = text_or_empty(text_col)
-    rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc"), F.posexplode(F.split(text, "\n")).alias("no", "line"))
-    return rows.where(F.trim("line") != "").select("doc", "no", "line", F.xxhash64("line").alias("h1"), F.hash("line").alias("h2"))
+    rows = docs.where(F.col(id_col).isNotNull()).select(
+        F.col(id_col).cast("long").alias("doc"), F.xxhash64(text).alias("th"), F.posexplode(F.split(text, "\n")).alias("no", "line")
+    )
+    return rows.where(F.btrim(F.col("line"), F.lit(BLANK)) != "").select("*", F.xxhash64("line").alias("h1"), F.hash("line").alias("h2"))
 
 
-#: Up to so many ids of candidate lines (16 bytes each) are broadcast; more are joined by a shuffle.
-BROADCAST_IDS = 2_000_000
+def place() -> Column:
+    """Where a line stands, in the order that decides which of two is the earlier."""
+    return F.struct("doc", "th", "no")
 
 
-def distinct_lines(lines: DataFrame) -> DataFrame:
-    """(h1, h2, line, n, at): each line once, its length, and where it first stands.  Written, so that the
-    texts cross the network once however often they are read after."""
-    kinds = lines.groupBy("h1", "h2").agg(
-        F.first("line").alias("line"), F.max(F.length("line")).alias("n"), F.min(F.struct("doc", "no")).alias("at")
-    )
-    return written(kinds, "distinct-lines")
+def repeated_lines(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(h1, h2, n, first) of the lines that stand in several places, and those of them that are frequent:
+    each of these has more than a FREQUENT share of the repeats, so their number is bounded.  No text
+    crosses the network, and a line that makes up a third of all rows costs one row a task."""
+    kinds = lines.groupBy("h1", "h2").agg(F.count("*").alias("n"), F.min(place()).alias("first")).where("n > 1")
+    repeated = written(kinds, "repeated-lines")
+    total = repeated.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    return repeated, repeated.where(F.col("n") > total * FREQUENT)
 
 
-def near_lines(distinct: DataFrame, edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
-    """(h1, h2) of the distinct lines that lie within edits of a line with an earlier at.
+def _shared_keys(lines: DataFrame, frequent: DataFrame, edits: int, least: int) -> DataFrame:
+    """(key, h1, own): the keys that two different lines or more meet under, own telling index keys.
 
-    Index and probe rows carry 16 bytes each, no text; texts are fetched for candidate lines alone.
+    Keys leave the map stage beside 8 bytes of the line; a frequent line gives keys at its first place
+    only.  The keys that are shared are found by a minimum and a maximum with map-side combination, so
+    that a key of a third of all lines costs a row a task.
     """
-    line, n = F.col("line"), F.col("n")
-    fuzzy = distinct.where(n >= least)
-    index = fuzzy.select(F.col("h1").alias("a"), F.explode(index_keys(line, n, edits)).alias("key"))
-    probe = fuzzy.select(F.col("h1").alias("b"), F.explode(probe_keys(line, n, edits, least)).alias("key"))
-    pairs = index.join(probe, "key").where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = written(pairs, "candidate-pairs")
-    ids = written(pairs.select(F.col("a").alias("h1")).unionByName(pairs.select(F.col("b").alias("h1"))).distinct(), "candidate-lines")
+    n, line = F.length("line"), F.col("line")
+    once = lines.where(n >= least).join(F.broadcast(frequent.select("h1", "h2", "first")), ["h1", "h2"], "left")
+    once = once.where(F.col("first").isNull() | (F.col("first") == place()))
+    keys = written(once.select("h1", F.concat(index_keys(line, n, edits), probe_keys(line, n, edits, least)).alias("keys")), "line-keys")
+    each = keys.select("h1", F.posexplode("keys").alias("at", "key")).select("key", "h1", (F.col("at") <= edits).alias("own"))
+    shared = each.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi"), F.max("own").alias("own"))
+    shared = written(shared.where("lo < hi and own").select("key"), "shared-keys")
+    out = written(each.join(shared, "key").groupBy("key", "h1").agg(F.max("own").alias("own")), "candidate-keys")
+    discard(keys, shared)
+    return out
+
+
+def _candidates(lines: DataFrame, keys: DataFrame, edits: int) -> DataFrame:
+    """(h1, h2, line, n, at, subs, letters) of the lines that keys name, at their first places.  subs: hashes of
+    the subsequences of each class of letters; letters: how many of each letter."""
+    ids = written(keys.select("h1").distinct(), "candidate-ids")
     few = ids.count() <= BROADCAST_IDS
-    texts = written(distinct.where(n >= least).join(F.broadcast(ids) if few else ids, "h1", "left_semi"), "candidate-texts")
+    found = lines.join(F.broadcast(ids) if few else ids, "h1", "left_semi")
+    found = found.groupBy("h1", "h2").agg(F.first("line").alias("line"), F.min(place()).alias("at"))
+    classes = 2 * edits + 2
+
+    def subsequences(line: Column) -> Column:
+        def of(letters: Column, kinds: Column) -> Column:
+            return F.array(*(F.xxhash64(F.array_join(F.filter(letters, lambda _, i: F.get(kinds, i) == c), "")) for c in range(classes)))  # noqa: B023
+
+        return let(F.split(line, ""), lambda x: let(F.transform(x, lambda c: F.ascii(c) % classes), lambda kinds: of(x, kinds)))
+
+    n = F.length("line")
+    letters = F.array(*((n - F.length(F.replace(F.col("line"), F.lit(c), F.lit("")))).cast("int") for c in LETTERS))
+    return written(found.select("h1", "h2", "line", n.alias("n"), "at", subsequences(F.col("line")).alias("subs"), letters.alias("letters")), "candidate-lines")
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, edits: int) -> DataFrame:
+    """(h1, h2) of the later lines of pairs (a, b) of h1 that are within edits."""
     side = lambda id_, text, at: texts.select(F.col("h1").alias(id_), F.col("h2").alias(id_ + "2"), F.col("line").alias(text), F.col("n").alias("n_" + text), F.col("at").alias(at))
     both = pairs.join(side("a", "x", "x_at"), "a").join(side("b", "y", "y_at"), "b")
     longer = F.col("n_x") > F.col("n_y")
@@ -156,60 +207,94 @@ def near_lines(distinct: DataFrame, edits: int = EDITS, least: int = LEAST_FUZZY
     return close.select("later.h1", "later.h2").distinct()
 
 
+def near_lines(lines: DataFrame, frequent: DataFrame, edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
+    """(h1, h2) of the distinct lines that lie within edits of a different line with an earlier first place."""
+    keys = _shared_keys(lines, frequent, edits, least)
+    texts = _candidates(lines, keys, edits)
+    combos = list(itertools.combinations(range(2 * edits + 2), 2))
+    split = F.array(*(F.struct(F.xxhash64("key", F.lit(n), F.get("subs", i), F.get("subs", j)).alias("k"), F.lit(j).alias("j")) for n, (i, j) in enumerate(combos)))
+    rows = keys.join(texts.select("h1", "at", "n", "subs", "letters"), "h1").select("h1", "at", "own", F.explode(split).alias("s")).select("s.k", "s.j", "h1", "at", "own")
+    rows = written(rows, "split-keys")
+    line = F.struct("at", "h1")
+    hubs = rows.groupBy("k").agg(F.min(line).alias("any"), F.min(F.when(F.col("own"), line)).alias("indexed"), F.max(line).alias("last"))
+    hubs = hubs.where("any <> last and indexed is not null").select("k", "any", "indexed")
+    rows = written(rows.join(hubs, "k"), "met-keys")
+
+    def hub(name: str, which: Column) -> DataFrame:
+        return rows.where(which & (F.col("at") > F.col(f"{name}.at"))).select(F.col(f"{name}.h1").alias("a"), F.col("h1").alias("b"))
+
+    first = hub("indexed", F.lit(True)).unionByName(hub("any", F.col("own"))).distinct()
+    proven = written(_verified(first, texts, edits), "near-by-hubs")
+    # What is not proven is compared with all earlier lines under its keys: at the first pair of classes that
+    # the two agree on, so that few keys give the same pair again.
+    rows = rows.select("k", "j", "h1", "at", "own").join(texts.select("h1", "at", "h2", "n", "subs", "letters"), ["h1", "at"])
+    a, b = rows.alias("a"), rows.join(proven, ["h1", "h2"], "left_anti").alias("b")
+    agree = F.zip_with(F.slice("a.subs", F.lit(1), F.col("b.j") + 1), F.slice("b.subs", F.lit(1), F.col("b.j") + 1), lambda x, y: (x == y).cast("int"))
+    total = lambda x: F.aggregate(x, F.lit(0), lambda s, v: s + v)
+    moved = total(F.zip_with("a.letters", "b.letters", lambda x, y: F.abs(x - y)))
+    rest = a.join(
+        b,
+        (F.col("a.k") == F.col("b.k")) & (F.col("a.at") < F.col("b.at")) & (F.col("a.own") | F.col("b.own")) & (F.abs(F.col("a.n") - F.col("b.n")) <= edits)
+        & (total(agree) == 2) & (moved <= 2 * edits),
+    ).select(F.col("a.h1").alias("a"), F.col("b.h1").alias("b")).distinct()
+    near = written(_verified(rest, texts, edits).unionByName(proven).distinct(), "near-lines")
+    return near
+
+
 def dropped_lines(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS, least: int = LEAST_FUZZY
 ) -> DataFrame:
-    """(doc, no, near): each line that is not the first of its kind, in the order (id, line number).
+    """(doc, th, no, near): each line that is not the first of its kind, in the order (id, hash of the text,
+    line number).
 
     A line is dropped if the same line stands earlier (near = false), or if it has least characters or
-    more and a different line within edits of it first stands earlier, be that one dropped itself or
-    not (near = true).  Blank lines are never dropped; null texts have no lines; rows with a null id
-    are left alone; rows repeated under the same id count as one document.  Distinct lines collapse
-    with map-side combination, so a line that makes up a third of all rows costs one row a task; the
-    join back to all occurrences is an equi-join of which Spark can split a skewed side.
+    more and a different line within edits of it, that long as well, first stands earlier, be that one
+    dropped itself or not (near = true).  Lines of white space are never dropped; null texts have no
+    lines; rows with a null id are left alone; rows with the same id and the same text count as one
+    document, rows with the same id and different texts as different ones.  The join back to all
+    occurrences is an equi-join of which Spark can split a skewed side.
     """
     lines = lines_of(docs, id_col, text_col)
-    distinct = distinct_lines(lines)
-    near = written(near_lines(distinct, edits, least), "near-lines").withColumn("near", F.lit(True))
-    judged = distinct.select("h1", "h2", "at").join(near, ["h1", "h2"], "left")
+    repeated, frequent = repeated_lines(lines)
+    near = near_lines(lines, frequent, edits, least).withColumn("near", F.lit(True))
+    judged = repeated.select("h1", "h2", "first").join(near, ["h1", "h2"], "full")
     return (
-        lines.select("doc", "no", "h1", "h2")
+        lines.select("doc", "th", "no", "h1", "h2")
         .join(judged, ["h1", "h2"])
-        .where(F.col("near").isNotNull() | (F.struct("doc", "no") != F.col("at")))
-        .select("doc", "no", F.coalesce("near", F.lit(False)).alias("near"))
+        .where(F.col("near").isNotNull() | (place() != F.col("first")))
+        .select("doc", "th", "no", F.coalesce("near", F.lit(False)).alias("near"))
     )
 
 
 def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
-    """A row for each document: (id_col, n_lines, n_dropped, n_near, dropped), dropped being the ascending
-    numbers of the lines that go."""
+    """A row for each row of docs: (id_col, n_lines, n_dropped, n_near, dropped), dropped being the ascending
+    numbers of the lines that go (see dropped_lines).  Empty and null texts have one line, which stays;
+    rows with a null id drop nothing; other columns are not looked at; an empty table gives an empty result."""
     gone = (
         dropped_lines(docs, id_col, text_col, edits, least)
-        .groupBy("doc")
+        .groupBy("doc", "th")
         .agg(F.sort_array(F.collect_set("no")).alias("dropped"), F.countDistinct(F.when(F.col("near"), F.col("no"))).alias("n_near"))
     )
-    base = docs.select(F.col(id_col).cast("long").alias("doc"), F.size(F.split(text_or_empty(text_col), "\n")).cast("long").alias("n_lines"))
+    text = text_or_empty(text_col)
+    base = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(text).alias("th"), F.size(F.split(text, "\n")).cast("long").alias("n_lines"))
     none = F.array().cast("array<int>")
-    return base.join(gone, "doc", "left").select(
+    return base.join(gone, ["doc", "th"], "left").select(
         F.col("doc").alias(id_col), "n_lines", F.coalesce(F.size("dropped"), F.lit(0)).cast("long").alias("n_dropped"),
         F.coalesce("n_near", F.lit(0)).cast("long").alias("n_near"), F.coalesce("dropped", none).alias("dropped"),
     )
 
 
 def without_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
-    """docs with the dropped lines taken out of their texts; all columns and rows stay, texts without a
-    dropped line are unchanged."""
-    gone = dropped_lines(docs, id_col, text_col, edits, least).groupBy(F.col("doc").alias("__doc")).agg(F.collect_set("no").alias("__gone"))
-    names = docs.columns
-    joined = docs.join(gone, docs[id_col].cast("long") == F.col("__doc"), "left")
-    kept = F.array_join(
-        F.transform(
-            F.filter(F.transform(F.split(F.col(text_col), "\n"), lambda s, i: F.struct(s.alias("s"), i.alias("i"))), lambda e: ~F.array_contains(F.col("__gone"), e["i"])),
-            lambda e: e["s"],
-        ),
-        "\n",
+    """docs with the dropped lines taken out of their texts (see dropped_lines); all columns, whatever their
+    names, and all rows stay, and texts without a dropped line are unchanged."""
+    doc, th, cut = (unused(docs, c) for c in ("_doc", "_th", "_gone"))
+    gone = dropped_lines(docs, id_col, text_col, edits, least).groupBy(F.col("doc").alias(doc), F.col("th").alias(th)).agg(F.collect_set("no").alias(cut))
+    keyed = docs.select("*", F.col(f"`{id_col}`").cast("long").alias(doc), F.xxhash64(text_or_empty(text_col)).alias(th))
+    text = F.col(f"`{text_col}`")
+    kept = F.array_join(F.filter(F.split(text, "\n"), lambda _, i: ~F.array_contains(F.col(cut), i)), "\n")
+    return keyed.join(gone, [doc, th], "left").select(
+        *(F.when(F.col(cut).isNull(), text).otherwise(kept).alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns)
     )
-    return joined.withColumn(text_col, F.when(F.col("__gone").isNull(), F.col(text_col)).otherwise(kept)).select(*names)
 
 
 def op10_line_dedup(spark, sf_dir: str) -> DataFrame:
