@@ -34,35 +34,28 @@ FINE = 8
 
 def segment(n: Column, i: int, parts: int) -> tuple[Column, Column]:
     """(start from 1, length) of segment i of a string of length n; the later segments are the longer."""
-    base, extra = F.floor(n / parts).cast("int"), (n % parts).cast("int")
+    base, extra = F.call_function("div", n, F.lit(parts)).cast("int"), n % parts
     longer_before = F.greatest(F.lit(0), F.lit(i - parts) + extra)
-    return (base * i + longer_before + 1).cast("int"), base + F.when(F.lit(i) >= parts - extra, 1).otherwise(0)
+    return base * i + longer_before + 1, base + F.when(F.lit(i) >= parts - extra, 1).otherwise(0)
 
 
-def _key(n: Column, i: int, text: Column) -> Column:
-    return F.xxhash64(n, F.lit(i), text)
+def line_keys(line: Column, m: Column, edits: int, least: int) -> Column:
+    """array<long>: first the index keys of a line of length m, its own edits + 1 segments; then its probe
+    keys, the substrings that can be segment i of a line of length m - shorter: i edits at most lie
+    before it, edits - i at most after it.  Null stands for a place outside the line."""
+    def key(n: Column, i: int, start: Column, length: Column) -> Column:
+        return F.xxhash64(n, F.lit(i), F.substring(line, start, length))
 
-
-def index_keys(line: Column, n: Column, edits: int) -> Column:
-    return F.array(*(_key(n, i, F.substring(line, *segment(n, i, edits + 1))) for i in range(edits + 1)))
-
-
-def probe_keys(line: Column, m: Column, edits: int, least: int) -> Column:
-    """Keys of the substrings of a line of length m that can be segment i of a line of length m - shorter:
-    i edits at most lie before it, edits - i at most after it.  Its own segments are left out: they are
-    its index keys."""
-    out = []
+    out = [key(m, i, *segment(m, i, edits + 1)) for i in range(edits + 1)]
     for shorter in range(edits + 1):
         n = (m - shorter).cast("int")
         for i in range(edits + 1):
             start, length = segment(n, i, edits + 1)
             for move in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1):
-                if not shorter and not move:
-                    continue
-                at = start + move
-                fits = (n >= least) & (at >= 1) & (at + length - 1 <= m)
-                out.append(F.when(fits, _key(n, i, F.substring(line, at, length))))
-    return F.array_compact(F.array(*out))
+                if shorter or move:
+                    at = start + move
+                    out.append(F.when((n >= least) & (at >= 1) & (at + length - 1 <= m), key(n, i, at, length)))
+    return F.array(*out)
 
 
 def mostly_equal(a: Column, b: Column, n: Column, edits: int) -> Column:
@@ -124,6 +117,8 @@ LETTERS = "abcdefghijklmnopqrstuvwxyz"
 BLANK = " \t\r\x0b\x0c"
 #: A line with more than this share of all repeats is broadcast; there are fewer of them than its inverse.
 FREQUENT = 1 / 50_000
+#: A key with more than this share of the rows of frequent keys is not dealt to one task.
+HOT = 1 / 2_000
 #: Up to so many ids of candidate lines (16 bytes each) are broadcast; more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -143,6 +138,14 @@ def place() -> Column:
     return F.struct("doc", "th", "no")
 
 
+def stored_lines(lines: DataFrame, edits: int, least: int) -> DataFrame:
+    """(doc, th, no, h1, h2, n, keys) of every line, written: texts are split and hashed once for all steps
+    that need no text.  Keys of lines shorter than least are not used; working them out for every line
+    lets the compiled expression share its parts."""
+    keys = line_keys(F.col("line"), F.col("n"), edits, least).alias("keys")
+    return written(lines.withColumn("n", F.length("line")).select("doc", "th", "no", "h1", "h2", "n", keys), "lines")
+
+
 def repeated_lines(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(h1, h2, n, first) of the lines that stand in several places, and those of them that are frequent:
     each of these has more than a FREQUENT share of the repeats, so their number is bounded.  No text
@@ -153,22 +156,25 @@ def repeated_lines(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
     return repeated, repeated.where(F.col("n") > total * FREQUENT)
 
 
-def _shared_keys(lines: DataFrame, frequent: DataFrame, edits: int, least: int) -> DataFrame:
+def _shared_keys(stored: DataFrame, frequent: DataFrame, edits: int, least: int) -> DataFrame:
     """(key, h1, own): the keys that two different lines or more meet under, own telling index keys.
 
-    Keys leave the map stage beside 8 bytes of the line; a frequent line gives keys at its first place
-    only.  The keys that are shared are found by a minimum and a maximum with map-side combination, so
-    that a key of a third of all lines costs a row a task.
+    Keys cross the network beside 8 bytes of the line; a frequent line gives keys at its first place only.  One exchange by key serves both the search for shared keys and the join with them.  Keys with
+    so many lines that one task should not hold them don't go through it: all their rows are kept.  They
+    are found on every 256th line, which decides about the way alone: each has more than a HOT share of
+    those rows, so their number is bounded and they are broadcast.
     """
-    n, line = F.length("line"), F.col("line")
-    once = lines.where(n >= least).join(F.broadcast(frequent.select("h1", "h2", "first")), ["h1", "h2"], "left")
+    once = stored.where(F.col("n") >= least).join(F.broadcast(frequent.select("h1", "h2", "first")), ["h1", "h2"], "left")
     once = once.where(F.col("first").isNull() | (F.col("first") == place()))
-    keys = written(once.select("h1", F.concat(index_keys(line, n, edits), probe_keys(line, n, edits, least)).alias("keys")), "line-keys")
-    each = keys.select("h1", F.posexplode("keys").alias("at", "key")).select("key", "h1", (F.col("at") <= edits).alias("own"))
-    shared = each.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi"), F.max("own").alias("own"))
-    shared = written(shared.where("lo < hi and own").select("key"), "shared-keys")
-    out = written(each.join(shared, "key").groupBy("key", "h1").agg(F.max("own").alias("own")), "candidate-keys")
-    discard(keys, shared)
+    each = once.select("h1", F.posexplode("keys").alias("at", "key")).where("key is not null").select("key", "h1", (F.col("at") <= edits).alias("own"))
+    some = written(each.where(F.pmod("h1", F.lit(256)) == 0).groupBy("key").agg(F.count("*").alias("n")).where("n > 7"), "key-counts")
+    total = some.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = F.broadcast(some.where(F.col("n") > total * HOT).select("key"))
+    dealt = each.join(hot, "key", "left_anti").repartition("key")
+    shared = dealt.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi"), F.max("own").alias("own")).where("lo < hi and own").select("key")
+    met = dealt.join(shared.hint("merge"), "key").unionByName(each.join(hot, "key", "left_semi"))
+    out = written(met.groupBy("key", "h1").agg(F.max("own").alias("own")), "candidate-keys")
+    discard(some)
     return out
 
 
@@ -207,9 +213,9 @@ def _verified(pairs: DataFrame, texts: DataFrame, edits: int) -> DataFrame:
     return close.select("later.h1", "later.h2").distinct()
 
 
-def near_lines(lines: DataFrame, frequent: DataFrame, edits: int = EDITS, least: int = LEAST_FUZZY) -> DataFrame:
+def near_lines(lines: DataFrame, stored: DataFrame, frequent: DataFrame, edits: int, least: int) -> DataFrame:
     """(h1, h2) of the distinct lines that lie within edits of a different line with an earlier first place."""
-    keys = _shared_keys(lines, frequent, edits, least)
+    keys = _shared_keys(stored, frequent, edits, least)
     texts = _candidates(lines, keys, edits)
     combos = list(itertools.combinations(range(2 * edits + 2), 2))
     split = F.array(*(F.struct(F.xxhash64("key", F.lit(n), F.get("subs", i), F.get("subs", j)).alias("k"), F.lit(j).alias("j")) for n, (i, j) in enumerate(combos)))
@@ -255,11 +261,12 @@ def dropped_lines(
     occurrences is an equi-join of which Spark can split a skewed side.
     """
     lines = lines_of(docs, id_col, text_col)
-    repeated, frequent = repeated_lines(lines)
-    near = near_lines(lines, frequent, edits, least).withColumn("near", F.lit(True))
+    stored = stored_lines(lines, edits, least)
+    repeated, frequent = repeated_lines(stored)
+    near = near_lines(lines, stored, frequent, edits, least).withColumn("near", F.lit(True))
     judged = repeated.select("h1", "h2", "first").join(near, ["h1", "h2"], "full")
     return (
-        lines.select("doc", "th", "no", "h1", "h2")
+        stored.select("doc", "th", "no", "h1", "h2")
         .join(judged, ["h1", "h2"])
         .where(F.col("near").isNotNull() | (place() != F.col("first")))
         .select("doc", "th", "no", F.coalesce("near", F.lit(False)).alias("near"))
@@ -276,7 +283,7 @@ def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         .agg(F.sort_array(F.collect_set("no")).alias("dropped"), F.countDistinct(F.when(F.col("near"), F.col("no"))).alias("n_near"))
     )
     text = text_or_empty(text_col)
-    base = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(text).alias("th"), F.size(F.split(text, "\n")).cast("long").alias("n_lines"))
+    base = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(text).alias("th"), (F.octet_length(text) - F.octet_length(F.replace(text, F.lit("\n"), F.lit(""))) + 1).cast("long").alias("n_lines"))
     none = F.array().cast("array<int>")
     return base.join(gone, ["doc", "th"], "left").select(
         F.col("doc").alias(id_col), "n_lines", F.coalesce(F.size("dropped"), F.lit(0)).cast("long").alias("n_dropped"),
