@@ -75,6 +75,14 @@ def text_or_empty(col: str = "text"):
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 
 
+def without_rows(docs: DataFrame, gone: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """docs without the rows whose id and hash of the text are in gone (doc_id, th).  Columns keep their
+    names and order, whatever they are."""
+    i, t = unused(docs, "_id"), unused(docs, "_th")
+    keyed = docs.withColumns({i: F.col(f"`{id_col}`").cast("long"), t: F.xxhash64(text_or_empty(f"`{text_col}`"))})
+    return keyed.join(gone.select(F.col("doc_id").alias(i), F.col("th").alias(t)), [i, t], "left_anti").select(*(F.col(f"`{c}`") for c in docs.columns))
+
+
 def bounded_sample(
     docs: DataFrame, labels: DataFrame, label: str, keep, max_rows_per_class: int, max_bytes: int, seed: int
 ) -> tuple[list[tuple[int, str, int]], dict[int, int]]:

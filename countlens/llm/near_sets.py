@@ -8,7 +8,9 @@ one row of hashed buckets: the order needs no exact frequencies.
 
 Pairs within a large group are not all compared.  First each document is compared with one document of
 each bucket and with its links by fingerprints; then only pairs of a bucket that are in different
-groups so far.  No pair is left out that could still join two groups.
+groups so far.  Each set has a bitmap of the parities of its hashed shingles: two bitmaps differ in no
+more bits than the sets have different shingles, so pairs whose bitmaps differ in more than SHARE
+allows are passed over.  No pair is left out that could still join two groups.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty, written
+from .common import text_or_empty, without_rows, written
 from .components import components
 from .simhash import _signed, fingerprint, trie_links, words_of
 
@@ -32,6 +34,8 @@ BUCKETS = 1 << 20
 FEW = 200_000
 #: Pairs in a batch of output.
 PAIRS = 1 << 16
+#: Bits of a set's bitmap of parities.
+PARITIES = 1 << 10
 
 _POWERS = np.array([pow(0x9E3779B97F4A7C15, n + 1, 1 << 64) for n in range(64)], np.uint64)
 
@@ -51,6 +55,11 @@ def shingles(words: list[bytes], size: int = SIZE) -> np.ndarray:
     return np.unique(out ^ out >> np.uint64(31))
 
 
+def parities(s: np.ndarray) -> bytes:
+    odd = np.bincount((s >> np.uint64(40) & np.uint64(PARITIES - 1)).astype(np.int64), minlength=PARITIES) & 1
+    return np.packbits(odd.astype(bool)).tobytes()
+
+
 def similar(common: int, a: int, b: int) -> bool:
     return SHARE[1] * common >= SHARE[0] * (a + b - common)
 
@@ -69,7 +78,8 @@ def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         split = [words_of(t) for t in b.column(1).to_pylist()]
         keys, fps = pa.array(map(_key, split), pa.int64()), pa.array((_signed(fingerprint(w, SIZE)) for w in split), pa.int64())
-        yield pa.RecordBatch.from_arrays([b.column(0), keys, fps], ["doc_id", "k", "fp"])
+        bits = pa.array((parities(shingles(w)) for w in split), pa.binary())
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), keys, fps, bits], ["doc_id", "th", "k", "fp", "bits"])
 
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -86,17 +96,19 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _prefixes(table):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = table.value
+        counts, met = table.value, set()  # a task gives each text once, however many copies it reads
         for b in batches:
             token, key, size, pos = [], [], [], []
             for t in b.column(1).to_pylist():
-                s = shingles(w := words_of(t))
+                k = _key(w := words_of(t))
+                s = shingles(w) if k not in met else ()
+                met.add(k)
                 n = len(s)
                 if not n:
                     continue
                 s = s[np.lexsort((s, counts[_bucket(s)]))][: n + (-SHARE[0] * n // SHARE[1]) + 1]
                 token.append(s.view(np.int64))
-                key.append(np.full(len(s), _key(w)))
+                key.append(np.full(len(s), k))
                 size.append(np.full(len(s), n))
                 pos.append(np.arange(len(s)))
             if token:
@@ -143,21 +155,27 @@ def _possible(n, pos, n2, pos2):
 
 
 def _between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by token -> pairs of a bucket's texts that are in different groups and not yet compared."""
+    """Rows sorted by token -> pairs of a bucket's texts that are in different groups, not yet compared, and
+    not too far apart by their bitmaps.  Rows of the bucket's largest group are not compared with each other."""
     out, held = [], 0
     pack = lambda: pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], ["a", "b"])
-    for token, k, n, pos, hub, group in _whole_buckets(batches):
+    for token, k, n, pos, hub, group, bits in _whole_buckets(batches):
+        bits = np.frombuffer(b"".join(bits), np.uint64).reshape(len(k), -1)
         starts = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
         for lo, hi in zip(starts.tolist(), [*starts[1:].tolist(), len(token)], strict=True):
-            if (group[lo:hi] == group[lo]).all():
+            kinds, kind, many = np.unique(group[lo:hi], return_inverse=True, return_counts=True)
+            if len(kinds) == 1:
                 continue
-            for i in range(lo, hi - 1):
+            rows = lo + np.argsort(kind == np.argmax(many), kind="stable")  # the largest group last
+            for at, i in enumerate(rows[: hi - lo - many.max()]):
                 if k[i] == hub[i]:
                     continue
-                j = slice(i + 1, hi)
-                ok = (group[j] != group[i]) & (k[j] != hub[i]) & _possible(n[i], pos[i], n[j], pos[j])
-                if ok.any():
-                    other = k[j][ok]
+                j = rows[at + 1 :]
+                j = j[(group[j] != group[i]) & (k[j] != hub[i])]
+                j = j[_possible(n[i], pos[i], n[j], pos[j])]
+                apart = np.bitwise_count(bits[j] ^ bits[i]).sum(1, dtype=np.int64)
+                other = k[j[apart * (SHARE[0] + SHARE[1]) <= (SHARE[1] - SHARE[0]) * (n[i] + n[j])]]
+                if len(other):
                     out.append((np.minimum(other, k[i]), np.maximum(other, k[i])))
                     held += len(other)
                     if held > PAIRS:
@@ -197,11 +215,13 @@ def confirmed(pairs: DataFrame, rows: DataFrame) -> DataFrame:
 
 
 def group_keys(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(doc_id, k, fp) of every row, k standing for its sequence of words, and (node, component) of the
-    keys that have links.  Texts with equal words share a key; null and empty texts are equal."""
+    """(doc_id, th, k, fp) of every row, th being a hash of its text and k standing for its sequence of words,
+    and (node, component) of the keys that have links.  Texts with equal words share a key; null and
+    empty texts are equal."""
     spark = docs.sparkSession
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    prints = written(rows.mapInArrow(_prints, "doc_id long, k long, fp long"), "prints")
+    text = text_or_empty(text_col)
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text"))
+    prints = written(rows.withColumn("th", F.xxhash64("text")).mapInArrow(_prints, "doc_id long, th long, k long, fp long, bits binary"), "prints")
     held = rows.mapInArrow(_counts, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
     counts = np.zeros(BUCKETS, np.int64)
     counts[held["bucket"].to_numpy()] = held["n"].to_numpy()
@@ -219,19 +239,25 @@ def group_keys(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     hubs = shared.where("ask").select(F.col("k").alias("a"), F.col("hub").alias("b"))
     first = confirmed(hubs.unionByName(trie_links(of_print)).unionByName(same), rows)
     groups = components(first).withColumnRenamed("node", "k")
+    bits = prints.groupBy("k").agg(F.min("bits").alias("bits"))
     apart = (
-        shared.join(groups, "k", "left").select("token", "k", "n", "pos", "hub", F.coalesce("component", "k").alias("grp"))
+        shared.join(groups, "k", "left").join(bits, "k").select("token", "k", "n", "pos", "hub", F.coalesce("component", "k").alias("grp"), "bits")
         .repartition("token").sortWithinPartitions("token").mapInArrow(_between, "a long, b long")
     )
     return prints, components(first.unionByName(confirmed(apart, rows)))
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs without the documents whose group has a smaller id.  Rows with a null id stay; rows repeated
-    under one id are one document."""
+    """docs without the documents whose group has a smaller one, in the order (id, hash of the text).
+
+    A document is an id with a text: rows that repeat both stay or go together, rows with the same id and
+    different texts are told apart.  Rows with a null id stay.  Null and empty texts are one group.  All
+    columns stay, whatever their names; an empty table gives an empty result.
+    """
     prints, groups = group_keys(docs, id_col, text_col)
-    own = prints.where("doc_id is not null").groupBy("k").agg(F.min("doc_id").alias("least"))
+    place = F.struct("doc_id", "th")
+    own = prints.where("doc_id is not null").groupBy("k").agg(F.min(place).alias("least"))
     own = own.join(groups.withColumnRenamed("node", "k"), "k", "left").withColumn("component", F.coalesce("component", "k"))
     kept = own.join(own.groupBy("component").agg(F.min("least").alias("stays")), "component").select("k", "stays")
-    gone = prints.join(kept, "k").where("doc_id <> stays").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, docs[id_col] == F.col("__gone"), "left_anti")
+    gone = prints.join(kept, "k").where(place != F.col("stays")).select("doc_id", "th").distinct()
+    return without_rows(docs, gone, id_col, text_col)

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table, text_or_empty, written
+from .common import table, text_or_empty, without_rows, written
 from .components import components
 
 BITS = 64
@@ -59,18 +59,19 @@ def _signed(x: int) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sizes: tuple[int, ...] = (SHINGLE,)) -> DataFrame:
-    """(doc_id, fp, ...): the 64 bits as a signed long for each size of shingles (fp, then fp2, ...).
-    Null and empty texts have 0."""
+    """(doc_id, th, fp, ...): a hash of the text, and the 64 bits as a signed long for each size of shingles
+    (fp, then fp2, ...).  Null and empty texts have 0."""
     names = [f"fp{n or ''}" for n in (0, *range(2, len(sizes) + 1))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             split = [words_of(t) for t in b.column(1).to_pylist()]
             fps = [pa.array([_signed(fingerprint(w, size)) for w in split], pa.int64()) for size in sizes]
-            yield pa.RecordBatch.from_arrays([b.column(0), *fps], ["doc_id", *names])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), *fps], ["doc_id", "th", *names])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    return rows.mapInArrow(run, "doc_id long" + "".join(f", {n} long" for n in names))
+    text = text_or_empty(text_col)
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("th"))
+    return rows.mapInArrow(run, "doc_id long, th long" + "".join(f", {n} long" for n in names))
 
 
 def block_edges(blocks: int) -> list[tuple[int, int]]:
@@ -232,8 +233,9 @@ def _join(bits: int, budget: int, guard: int | None):
 
 def trie_links(distinct: DataFrame, budget: int = BUDGET, blocks: int = BLOCKS, guard: int | None = None) -> DataFrame:
     """Links (a, b) between rep ids of distinct fingerprints (fp, rep) that differ in budget bits at
-    most; with a guard, their second fingerprints fp2 must differ in guard bits at most too.  Within a bucket only links that join two groups not joined before are kept, so the result
-    is linear in the input; its components are those of all links."""
+    most; with a guard, their second fingerprints fp2 must differ in guard bits at most too.  Within a
+    bucket only links that join two groups not joined before are kept, so the result is linear in the
+    input; its components are those of all links."""
     layouts = _layouts(blocks, budget)
     key_bits = max(sum(w for _, w in k) for k, _ in layouts)
     rest_bits = max(sum(w for _, w in r) for _, r in layouts)
@@ -251,6 +253,19 @@ def trie_links(distinct: DataFrame, budget: int = BUDGET, blocks: int = BLOCKS,
     )
 
 
+def _grouped(docs: DataFrame, id_col: str, text_col: str, budget: int, blocks: int, size: int, guard: tuple[int, int] | None) -> DataFrame:
+    """(doc_id, th, fp, component_id) of every row."""
+    sizes, keys = ((size, guard[0]), ["fp", "fp2"]) if guard else ((size,), ["fp"])
+    prints = written(fingerprints(docs, id_col, text_col, sizes), "fingerprints")
+    distinct = written(prints.groupBy(*keys).agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
+    links = trie_links(distinct.where("rep is not null"), budget, blocks, guard[1] if guard else None)
+    found = components(links)
+    of_print = distinct.join(found.withColumnRenamed("node", "rep"), "rep", "left").select(
+        *keys, F.coalesce("component", "rep").alias("component_id")
+    )
+    return prints.join(of_print, keys).select("doc_id", "th", "fp", "component_id")
+
+
 def near_groups(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = BUDGET, blocks: int = BLOCKS,
     size: int = SHINGLE, guard: tuple[int, int] | None = None,
@@ -262,28 +277,26 @@ def near_groups(
     keeps chance links out, whose number grows with the square of the corpus.  Equal fingerprints
     collapse before the join, by a minimum with map-side combination, so copies cost one row from each
     task.  Null and empty texts share fingerprint 0; rows with a null id get a fingerprint and the
-    component of their group (null where a group has no id at all); repeated rows stay; an empty table
-    gives an empty result; other columns are ignored.
+    component of their group (null where a group has no id at all); repeated rows stay; an id with
+    several texts links their groups; an empty table gives an empty result; other columns are ignored.
     """
-    sizes, keys = ((size, guard[0]), ["fp", "fp2"]) if guard else ((size,), ["fp"])
-    prints = written(fingerprints(docs, id_col, text_col, sizes), "fingerprints")
-    distinct = written(prints.groupBy(*keys).agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
-    links = trie_links(distinct.where("rep is not null"), budget, blocks, guard[1] if guard else None)
-    found = components(links)
-    of_print = distinct.join(found.withColumnRenamed("node", "rep"), "rep", "left").select(
-        *keys, F.coalesce("component", "rep").alias("component_id")
-    )
-    return prints.join(of_print, keys).select(
+    return _grouped(docs, id_col, text_col, budget, blocks, size, guard).select(
         F.col("doc_id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
 
 
-def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """docs without the documents whose group has a smaller id: one document of each group stays, with
-    all its columns.  Rows with a null id stay; rows repeated under one id are one document."""
-    groups = near_groups(docs, id_col, text_col, **how)
-    gone = groups.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()
-    return docs.join(gone, docs[id_col] == F.col("__gone"), "left_anti")
+def one_of_each(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = BUDGET, blocks: int = BLOCKS,
+    size: int = SHINGLE, guard: tuple[int, int] | None = None,
+) -> DataFrame:
+    """docs without the documents whose group has a smaller one, in the order (id, hash of the text): one
+    document of each group stays, with all its columns.  Rows that repeat an id and its text stay or go
+    together, rows with the same id and different texts are told apart; rows with a null id stay."""
+    groups = _grouped(docs, id_col, text_col, budget, blocks, size, guard).where("doc_id is not null")
+    place = F.struct("doc_id", "th")
+    stays = groups.groupBy("component_id").agg(F.min(place).alias("stays"))
+    gone = groups.join(stays, "component_id").where(place != F.col("stays")).select("doc_id", "th").distinct()
+    return without_rows(docs, gone, id_col, text_col)
 
 
 def op6_simhash_near_dups(spark, sf_dir: str) -> DataFrame:
