@@ -1,13 +1,16 @@
 """Media columns: what bytes really are, whatever type they are declared as.
 
 An Aho-Corasick automaton finds the magic bytes of all known formats in one pass; a validator for each
-format then walks its structure from there and gives the length, or rejects the place.  A blob's type
+format then walks its structure from there and gives the length, or rejects the place; what one walk
+has learnt about a blob serves the others (see Blob).  A blob's type
 is that of valid media at its start; valid media elsewhere are embedded and can be carved out.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -24,128 +27,219 @@ UNIT = 192
 RATE = 8000
 
 
-def _riff(b: bytes, at: int) -> int:
+class Blob:
+    """Bytes with what has been found out about them: places of marks, and where runs of blocks end.  A
+    validator that comes by the same place from another start takes the answer from here, so that many
+    starts in one blob don't each walk to its end."""
+
+    def __init__(self, raw: bytes):
+        self.raw = raw
+        self._places: dict[bytes, list[int]] = {}
+        self.ends: dict[tuple[str, int], int] = {}
+
+    def next(self, pattern: bytes, at: int) -> int:
+        """Where the pattern (a regular expression) first matches from at on, -1 if nowhere."""
+        found = self._places.get(pattern)
+        if found is None:
+            found = self._places[pattern] = [m.start() for m in re.finditer(pattern, self.raw, re.DOTALL)]
+        n = bisect.bisect_left(found, at)
+        return found[n] if n < len(found) else -1
+
+    def walk(self, kind: str, at: int, step) -> int:
+        """Where a chain of blocks from at ends.  step(place) gives (next place, None) or (None, end); an end
+        of 0 means that the chain is broken.  All places of the chain share its end."""
+        met = []
+        while (kind, at) not in self.ends:
+            met.append(at)
+            after, end = step(at)
+            if after is None:
+                self.ends[kind, at] = end
+                break
+            at = after
+        end = self.ends[kind, at]
+        for p in met:
+            self.ends[kind, p] = end
+        return end
+
+
+def _number(b: bytes, at: int, size: int, order: str = "little") -> int:
+    return int.from_bytes(b[at : at + size], order)
+
+
+def _riff(blob: Blob, at: int) -> int:
     """Length of a RIFF file whose chunks fill it exactly, 0 if they don't."""
+    b = blob.raw
     if b[at + 8 : at + 12] not in (b"WAVE", b"AVI ", b"WEBP"):
         return 0
-    end = at + 8 + int.from_bytes(b[at + 4 : at + 8], "little")
-    p, seen = at + 12, 0
-    while p + 8 <= end <= len(b):
-        p += 8 + int.from_bytes(b[p + 4 : p + 8], "little")
-        p += (p - at) % 2
-        seen += 1
-    return end - at if seen and p in (end, end + 1) else 0
-
-
-def _png(b: bytes, at: int) -> int:
-    p = at + 8
-    while p + 12 <= len(b):
-        n, kind = int.from_bytes(b[p : p + 4], "big"), b[p + 4 : p + 8]
-        if p + 12 + n > len(b) or zlib.crc32(b[p + 4 : p + 8 + n]) != int.from_bytes(b[p + 8 + n : p + 12 + n], "big"):
-            return 0
-        p += 12 + n
-        if kind == b"IEND":
-            return p - at
-    return 0
-
-
-def _gif(b: bytes, at: int) -> int:
+    end = at + 8 + _number(b, at + 4, 4)
+    if not at + 20 <= end <= len(b):
+        return 0
+
+    def step(p: int):
+        if p + 8 > end:
+            return None, p
+        n = _number(b, p + 4, 4)
+        return p + 8 + n + n % 2, None
+
+    return end - at if blob.walk(f"riff {end}", at + 12, step) in (end, end + 1) else 0
+
+
+def _png(blob: Blob, at: int) -> int:
+    b = blob.raw
+    if b[at + 8 : at + 16] != b"\0\0\0\rIHDR":
+        return 0
+
+    def step(p: int):
+        n, kind = _number(b, p, 4, "big"), b[p + 4 : p + 8]
+        if p + 12 + n > len(b) or zlib.crc32(memoryview(b)[p + 4 : p + 8 + n]) != _number(b, p + 8 + n, 4, "big"):
+            return None, 0
+        return (None, p + 12 + n) if kind == b"IEND" else (p + 12 + n, None)
+
+    end = blob.walk("png", at + 8, step)
+    return end - at if end else 0
+
+
+def _gif(blob: Blob, at: int) -> int:
+    b = blob.raw
     if len(b) < at + 13:
         return 0
     flags = b[at + 10]
-    p = at + 13 + (3 << ((flags & 7) + 1) if flags & 128 else 0)
-    while p < len(b):
+
+    def parts(p: int):
+        """The data parts that a block ends with."""
+        if p >= len(b):
+            return None, 0
+        return (p + b[p] + 1, None) if b[p] else (None, p + 1)
+
+    def step(p: int):
+        if p >= len(b):
+            return None, 0
         if b[p] == 0x3B:
-            return p + 1 - at
+            return None, p + 1
         if b[p] == 0x21:
-            p += 2
+            after = p + 2
         elif b[p] == 0x2C and p + 10 <= len(b):
-            p += 10 + (3 << ((b[p + 9] & 7) + 1) if b[p + 9] & 128 else 0) + 1
+            after = p + 11 + (3 << ((b[p + 9] & 7) + 1) if b[p + 9] & 128 else 0)
         else:
-            return 0
-        while p < len(b) and b[p]:
-            p += b[p] + 1
-        p += 1
-    return 0
-
-
-def _jpeg(b: bytes, at: int) -> int:
-    p = at + 2
-    while p + 4 <= len(b):
-        if b[p] != 0xFF:
-            return 0
-        kind, n = b[p + 1], int.from_bytes(b[p + 2 : p + 4], "big")
+            return None, 0
+        after = blob.walk("gif parts", after, parts)
+        return (after, None) if after else (None, 0)
+
+    end = blob.walk("gif", at + 13 + (3 << ((flags & 7) + 1) if flags & 128 else 0), step)
+    return end - at if end else 0
+
+
+def _jpeg(blob: Blob, at: int) -> int:
+    b = blob.raw
+
+    def step(p: int):
+        if b[p : p + 2] == b"\xff\xd9":
+            return None, p + 2
+        if p + 4 > len(b) or b[p] != 0xFF:
+            return None, 0
+        n = _number(b, p + 2, 2, "big")
         if n < 2:
-            return 0
-        p += 2 + n
-        if kind == 0xDA:
-            while (p := b.find(b"\xff", p)) >= 0 and p + 1 < len(b):
-                if b[p + 1] == 0xD9:
-                    return p + 2 - at
-                if b[p + 1] != 0 and not 0xD0 <= b[p + 1] <= 0xD7:
-                    break
-                p += 2
-            if p < 0:
-                return 0
-    return 0
+            return None, 0
+        after = p + 2 + n
+        if b[p + 1] == 0xDA:  # coded data up to the next mark that is neither a stuffed byte nor a restart
+            after = blob.next(rb"\xff[^\x00\xd0-\xd7]", after)
+        return (after, None) if after >= 0 else (None, 0)
+
+    end = blob.walk("jpeg", at + 2, step)
+    return end - at if end else 0
 
 
-def _bmp(b: bytes, at: int) -> int:
+def _bmp(blob: Blob, at: int) -> int:
+    b = blob.raw
     if len(b) < at + 30:
         return 0
-    n, data, head = (int.from_bytes(b[at + k : at + k + 4], "little") for k in (2, 10, 14))
-    planes, depth = (int.from_bytes(b[at + k : at + k + 2], "little") for k in (26, 28))
+    n, data, head = (_number(b, at + k, 4) for k in (2, 10, 14))
+    planes, depth = (_number(b, at + k, 2) for k in (26, 28))
     ok = head in (40, 52, 56, 108, 124) and planes == 1 and depth in (1, 4, 8, 16, 24, 32) and 14 + head <= data <= n
     return n if ok and at + n <= len(b) else 0
 
 
-def _pdf(b: bytes, at: int) -> int:
+def _pdf(blob: Blob, at: int) -> int:
+    b = blob.raw
     if not (b[at + 5 : at + 6].isdigit() and b[at + 6 : at + 7] == b"."):
         return 0
-    end = b.find(b"%%EOF", at)
-    return end + 5 - at if end >= 0 and b.find(b"startxref", at, end) >= 0 else 0
+    end, table_at = blob.next(b"%%EOF", at), blob.next(b"startxref", at)
+    return end + 5 - at if end >= 0 and 0 <= table_at <= end - 9 else 0
 
 
-def _zip(b: bytes, at: int) -> int:
-    end = b.find(b"PK\x05\x06", at)
+def _zip(blob: Blob, at: int) -> int:
+    b, end = blob.raw, blob.next(b"PK\x05\x06", at)
     if end < 0 or end + 22 > len(b):
         return 0
     size, start = struct.unpack_from("<II", b, end + 12)
-    return end + 22 + int.from_bytes(b[end + 20 : end + 22], "little") - at if at + start + size == end else 0
-
-
-def _gzip(b: bytes, at: int) -> int:
-    d = zlib.decompressobj(31)
-    try:
-        for p in range(at, len(b), 65536):
-            d.decompress(b[p : p + 65536])
-            if d.eof:
-                return min(len(b), p + 65536) - len(d.unused_data) - at
-    except zlib.error:
-        pass
-    return 0
-
-
-def _flac(b: bytes, at: int) -> int:
-    p, first = at + 4, True
-    while p + 4 <= len(b):
-        last, kind, n = b[p] >> 7, b[p] & 127, int.from_bytes(b[p + 1 : p + 4], "big")
-        if first and (kind, n) != (0, 34) or kind > 6:
-            return 0
-        first, p = False, p + 4 + n
-        if last:
-            return len(b) - at if p <= len(b) else 0
-    return 0
-
-
-def _ogg(b: bytes, at: int) -> int:
-    p = at
-    while b[p : p + 5] == b"OggS\0" and p + 27 <= len(b):
+    return end + 22 + _number(b, end + 20, 2) - at if at + start + size == end else 0
+
+
+def _gzip(blob: Blob, at: int) -> int:
+    """The header is read first; equal places of the data share one answer, and the data are fed in parts
+    that begin small, so that a false start costs little."""
+    b, flags = blob.raw, blob.raw[at + 3 : at + 4]
+    if not flags or flags[0] & 0xE0:
+        return 0
+    p = at + 10 + (2 + _number(b, at + 10, 2) if flags[0] & 4 else 0)
+    for bit in (8, 16):  # a name and a remark end with a zero
+        if flags[0] & bit:
+            p = blob.next(b"\0", p) + 1
+            if not p:
+                return 0
+    p += 2 if flags[0] & 2 else 0
+    if p >= len(b):
+        return 0
+
+    def step(p: int):
+        d, size, crc, made, view = zlib.decompressobj(-15), 256, 0, 0, memoryview(b)
+        try:
+            while p < len(b) and not d.eof:
+                part = view[p : p + size]
+                out = d.decompress(part, 1 << 20)
+                while True:
+                    crc, made = zlib.crc32(out, crc), made + len(out)
+                    if d.eof or not d.unconsumed_tail:
+                        break
+                    out = d.decompress(d.unconsumed_tail, 1 << 20)
+                p, size = p + len(part), min(4 * size, 1 << 16)
+        except zlib.error:
+            return None, 0
+        end = p - len(d.unused_data)
+        whole = d.eof and end + 8 <= len(b) and _number(b, end, 4) == crc and _number(b, end + 4, 4) == made % (1 << 32)
+        return None, end + 8 if whole else 0
+
+    end = blob.walk("gzip", p, step)
+    return end - at if end else 0
+
+
+def _flac(blob: Blob, at: int) -> int:
+    b = blob.raw
+    if b[at + 4 : at + 5] not in (b"\0", b"\x80") or _number(b, at + 5, 3, "big") != 34:
+        return 0
+
+    def step(p: int):
+        if p + 4 > len(b) or b[p] & 127 > 6:
+            return None, 0
+        after = p + 4 + _number(b, p + 1, 3, "big")
+        return (None, len(b) if after <= len(b) else 0) if b[p] >> 7 else (after, None)
+
+    end = blob.walk("flac", at + 4, step)
+    return end - at if end else 0
+
+
+def _ogg(blob: Blob, at: int) -> int:
+    b = blob.raw
+
+    def step(p: int):
+        if b[p : p + 5] != b"OggS\0" or p + 27 > len(b):
+            return None, p
         n = b[p + 26]
-        p += 27 + n + sum(b[p + 27 : p + 27 + n])
-        if p > len(b):
-            return 0
-    return p - at
+        after = p + 27 + n + sum(b[p + 27 : p + 27 + n])
+        return (None, 0) if after > len(b) else (after, None)
+
+    end = blob.walk("ogg", at, step)
+    return end - at if end else 0
 
 
 # Magic bytes of each format, the media type they stand for, and its validator.
@@ -180,10 +274,10 @@ def automaton():
 
 def spans(blob: bytes) -> list[tuple[int, int, str]]:
     """(offset, length, type) of all valid media, ascending; media within media are listed too."""
-    out = []
+    out, known = [], Blob(blob)
     for end, (length, n) in automaton().iter(blob.decode("latin-1")):
         at = end - length + 1
-        if size := FORMATS[n][2](blob, at):
+        if size := FORMATS[n][2](known, at):
             kind = _RIFF_KINDS[blob[at + 8 : at + 12]] if FORMATS[n][0] == b"RIFF" else FORMATS[n][1]
             out.append((at, size, kind))
     return sorted(out)
@@ -304,7 +398,8 @@ def _report(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Each whole text as 8-bit samples of a WAVE file, sniffed, read back and described (REPORT).  Null
-    texts are empty and give one unit of spaces."""
+    texts are empty and give one unit of spaces; ids may be null or repeat; other columns are not looked
+    at; an empty table gives an empty result."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
     return rows.mapInArrow(_report, REPORT)
 
