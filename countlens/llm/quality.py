@@ -1,7 +1,9 @@
 """Document quality from random-indexing word vectors and a small network, with calibrated output.
 
-Each word and each word shape (runs of capitals, small letters, digits and marks) has a sparse random
-index vector; its meaning vector is the sum of the index vectors seen around it in the labelled
+Texts are cut at white space into pieces; a piece gives all its words, a run of letters that is very long
+or of a script without spaces gives its overlapping groups of letters, and all of its shape (runs of
+capitals, small letters, digits and marks), six signs at a time.  Each word and each shape has a sparse
+random index vector; its meaning vector is the sum of the index vectors seen around it in the labelled
 sample.  A document is pooled into the means of its words' and shapes' vectors and a few pooled
 statistics of the sequence.  A two-layer network in numpy scores it, and a temperature fitted on part
 of the sample that the network did not see turns scores into probabilities.
@@ -9,6 +11,7 @@ of the sample that the network did not see turns scores into probabilities.
 
 from __future__ import annotations
 
+import itertools
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -33,13 +36,32 @@ _RUNS = re.compile(r"([A-ZÀ-Þ]+)|([a-zß-ɏ]+)|([0-9]+)|(.)\4*")
 _CORE = re.compile(r"[^\W\d_]+")
 
 
-def shape(word: str) -> str:
+#: A longer run of letters is no word of any use; it gives groups of three letters.
+LONGEST_WORD = 32
+# Blocks of scripts that put no spaces between words (south-east Asian, kana, Han).
+_SPACELESS = re.compile("[\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u9fff\uf900-\ufaff\U00020000-\U0003ffff]")
+
+
+def shape(piece: str) -> str:
     """Xx. for Word., X!! for WORD!!: runs of letters and digits as one sign, runs of a mark as one or two."""
+    return "".join("Xx9"[m.lastindex - 1] if m.lastindex < 4 else m[0][:2] for m in _RUNS.finditer(piece))
+
+
+def words_in(piece: str) -> list[str]:
+    """The words of a piece, in small letters."""
     out = []
-    for m in _RUNS.finditer(word[:64]):
-        k = m.lastindex
-        out.append("Xx9"[k - 1] if k < 4 else m[0][:2])
-    return "".join(out[:6])
+    for w in _CORE.findall(piece.lower()):
+        size = 2 if _SPACELESS.search(w) else 3 if len(w) > LONGEST_WORD else len(w)
+        out += [w[n : n + size] for n in range(max(1, len(w) - size + 1))]
+    return out
+
+
+def units(piece: str) -> list[tuple[str, str]]:
+    """(word, shape) pairs that together hold all words and the whole shape of a piece, empty where one of
+    the two has run out.  A plain word is one unit."""
+    form = shape(piece)
+    forms = [form[n : n + 6] for n in range(0, len(form), 6)]
+    return list(itertools.zip_longest(words_in(piece), forms, fillvalue=""))
 
 
 @dataclass
@@ -55,9 +77,8 @@ class Model:
     shift: float
     memo: dict = field(default_factory=dict)
 
-    def codes(self, chunk: str) -> int:
-        m = _CORE.search(chunk.lower()) if len(chunk) <= 200 else None
-        return self.words.get(m[0] if m else "", 0) * 1024 + self.shapes.get(shape(chunk), 0)
+    def codes(self, piece: str) -> tuple[int, ...]:
+        return tuple(self.words.get(w, 0) * 1024 + self.shapes.get(f, 0) for w, f in units(piece))
 
     def pooled(self, codes: np.ndarray, chars: int) -> np.ndarray:
         return pooled(codes, chars, self.vectors, self.shape_vectors)
@@ -148,6 +169,12 @@ def _train(x: np.ndarray, y: np.ndarray, weight: np.ndarray, seed: int, steps: i
     return net
 
 
+def _ranges(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """lo[0]..hi[0]-1, lo[1]..hi[1]-1, ... in one array."""
+    n = hi - lo
+    return np.repeat(lo - np.cumsum(n) + n, n) + np.arange(n.sum()) if len(n) else np.zeros(0, np.int64)
+
+
 def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: int = 7) -> Model | None:
     """None where only one class or none is labelled: there is nothing to learn."""
     y = np.array([r[2] for r in rows], float)
@@ -157,18 +184,19 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: in
     seqs = [np.array([number.setdefault(c, len(number)) for c in t.split()], np.int32) for _, t, _ in rows]
     times = np.bincount(np.concatenate(seqs), minlength=len(number)) if number else np.zeros(0, int)
     words, shapes = Counter(), Counter()
-    form: list[tuple[str, str]] = []
+    form: list[list[tuple[str, str]]] = []
     for c, n in zip(number, times.tolist(), strict=True):
-        m = _CORE.search(c.lower()) if len(c) <= 200 else None
-        form.append((m[0] if m else "", shape(c)))
-        words[form[-1][0]] += n
-        shapes[form[-1][1]] += n
+        form.append(units(c))
+        for w, f in form[-1]:
+            words[w] += n
+            shapes[f] += n
     by = lambda c, least, most: {w: n for n, (w, _) in enumerate(sorted(((w, k) for w, k in c.items() if k >= least and w), key=lambda x: (-x[1], x[0]))[:most], 1)}
     word_ids, shape_ids = by(words, 4, MAX_WORDS), by(shapes, 2, 1000)
     model = Model(word_ids, shape_ids, None, None, None, None, [], 1.0, 0.0)
-    code = np.array([word_ids.get(w, 0) * 1024 + shape_ids.get(s, 0) for w, s in form], np.int64)
-    del number, form
-    codes = [code[q] for q in seqs]
+    code = [np.array([word_ids.get(w, 0) * 1024 + shape_ids.get(f, 0) for w, f in u], np.int32) for u in form]
+    starts, flat = np.cumsum([0, *map(len, code)]), np.concatenate([*code, np.zeros(0, np.int32)])
+    del number, form, code
+    codes = [flat[_ranges(starts[q], starts[q + 1])].astype(np.int64) for q in seqs]
     model.vectors = _context([c >> 10 for c in codes], len(word_ids) + 1, WORD_DIM, seed)
     model.shape_vectors = _context([c & 1023 for c in codes], len(shape_ids) + 1, SHAPE_DIM, seed + 1)
     x = np.array([model.pooled(c, len(t)) for c, (_, t, _) in zip(codes, rows, strict=True)])
@@ -198,25 +226,24 @@ def scorer(broadcast):
 
     def make():
         model: Model = broadcast.value
-        memo = model.memo
+        memo = chunks.sole(model.memo)
 
         def codes_of(text: str) -> np.ndarray:
             parts = text.split()
             try:
-                return np.array([memo[c] for c in parts], np.int64)
+                found = [memo[c] for c in parts]
             except KeyError:
-                pass
-            if len(memo) > chunks.MEMO_ENTRIES:
-                memo.clear()
-            codes = []
-            for c in parts:
-                k = memo.get(c)
-                if k is None:
-                    k = model.codes(c)
-                    if len(c) <= chunks.LONGEST_MEMO:
-                        memo[c] = k
-                codes.append(k)
-            return np.array(codes, np.int64)
+                if len(memo) > chunks.MEMO_ENTRIES:
+                    memo.clear()
+                found = []
+                for c in parts:
+                    k = memo.get(c)
+                    if k is None:
+                        k = model.codes(c)
+                        if len(c) <= chunks.LONGEST_MEMO:
+                            memo[c] = k
+                    found.append(k)
+            return np.fromiter(itertools.chain.from_iterable(found), np.int64)
 
         def score(texts: list[str]) -> np.ndarray:
             if not texts:
