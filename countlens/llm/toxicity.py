@@ -1,7 +1,8 @@
 """Toxicity by the votes of the nearest labelled examples under exact TF-IDF cosine.
 
-Terms are words and the beginnings of words; those that go with the label in the labelled sample make
-the vocabulary.  The examples lie in an inverted index whose postings are cut into blocks by example
+Terms are words, the beginnings of words, and both once more where they are repeated; all those that go
+with the label in the labelled sample beyond chance make the vocabulary, over which texts are vectors.
+(Over all terms the nearest examples share rare words of no meaning: see the README for figures.)  The examples lie in an inverted index whose postings are cut into blocks by example
 number, each with the largest weight in it.  A query takes the blocks in descending order of the
 largest cosine that they can hold and stops where that falls below the k-th best found, so the k
 nearest are exact.  Votes are weighted by cosine; a logistic curve fitted to leave-one-out votes of
@@ -26,7 +27,6 @@ from .common import bounded_sample, passing, remainder, table, text_or_empty
 #: The documented bounds of the examples.
 MAX_ROWS_PER_CLASS = 2500
 MAX_BYTES = 12 << 20
-MAX_TERMS = 4000
 NEAREST = 15
 #: Votes weigh the cosine to this power.
 POWER = 4
@@ -167,7 +167,7 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], k: int =
                 g += 2 * x * np.log(x * total / (row * col))
         if g >= least:
             gain.append((-g, t))
-    kept = [t for _, t in sorted(gain, key=lambda x: (x[0], str(x[1])))[:MAX_TERMS]]
+    kept = [t for _, t in sorted(gain, key=lambda x: (x[0], str(x[1])))]
     if not kept:
         return None
     vocabulary = {t: n for n, t in enumerate(kept)}
@@ -199,7 +199,7 @@ def scorer(broadcast):
 
     def make():
         model: Model = broadcast.value
-        memo = model.memo
+        memo = chunks.sole(model.memo)
         clean = model.probability(model.votes([]))
 
         def found_in(text: str) -> list[tuple[str, ...]]:
@@ -242,7 +242,7 @@ def _score(broadcast):
         kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("label", pa.int32()), ("cosine", pa.float64())]))
         for b in batches:
             got = score(b.column(1).to_pylist())
-            evidence = [[{"doc_id": model.examples[d], "label": int(model.labels[d]), "cosine": s} for d, s in near[:3]] for _, near in got]
+            evidence = [[{"doc_id": model.examples[d], "label": int(model.labels[d]), "cosine": s} for d, s in near] for _, near in got]
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([s for s, _ in got], pa.float64()), pa.array(evidence, kind)], ["doc_id", "score", "evidence"]
             )
