@@ -21,8 +21,9 @@ from typing import Any
 
 import regex
 
+#: A memo holds so many pieces of so many characters at most: 110 MB with short ones, 200 MB at worst.
 LONGEST_MEMO = 48
-MEMO_ENTRIES = 900_000
+MEMO_ENTRIES = 500_000
 
 # The published splitting patterns of byte-level and of lower-cased word vocabularies.
 BYTE_LEVEL = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -38,6 +39,18 @@ def once(key: str, make: Callable[[], Any]) -> Any:
     return _LIBRARY[key]
 
 
+_HELD: list[dict] = [{}]
+
+
+def sole(memo: dict) -> dict:
+    """The same memo, after emptying the one that was named here before: a process holds one at a time,
+    however many operators it has worked for."""
+    if _HELD[0] is not memo:
+        _HELD[0].clear()
+        _HELD[0] = memo
+    return memo
+
+
 def library(path: str):
     """The tokenizer of a .json file."""
 
@@ -144,7 +157,7 @@ class Chunked:
     def learn(self, texts: list[str]) -> None:
         """Encodes, in one call, the short pieces of these texts that the memo lacks."""
         new: set[str] = set()
-        memo = self.memo
+        memo = sole(self.memo)
         for text in texts:
             new.update(text.split(" ")[1 if self.leading_space else 0 :])
         new.difference_update(memo)

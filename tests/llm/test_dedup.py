@@ -87,6 +87,13 @@ def test_near_groups_of_odd_rows(spark, odd_docs):
     assert guarded == 8
 
 
+def test_one_of_each_tells_texts_apart(spark):
+    rows = [(1, "one two three four"), (5, "one two three four"), (5, "something else entirely here"), (5, "something else entirely here"), (None, "one two three four")]
+    df = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, __gone string")
+    got = sorted(((r["doc_id"] or 0, r["text"]) for r in simhash.one_of_each(df).collect()))
+    assert got == [(0, rows[0][1]), (1, rows[0][1]), (5, rows[2][1]), (5, rows[2][1])]
+
+
 def edit(a, b):
     p = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
@@ -134,6 +141,29 @@ def test_lines_by_brute_force(spark):
         assert clean[d] == "\n".join(s for n, s in enumerate(t.split("\n")) if (d, n) not in want)
 
 
+def test_a_large_group_of_lines(spark):
+    """Lines that share most of their segments and differ in a word or two: near ones are found, whatever the
+    others are, and no text is lost by an id that stands twice."""
+    r = random.Random(9)
+    base = [("".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(3, 8)))) for _ in range(30)]
+    lines = []
+    for _ in range(250):
+        w = list(base)
+        for _ in range(r.randint(1, 2)):
+            w[r.randrange(30)] = "".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(2, 9)))
+        lines.append(" ".join(w))
+        if r.random() < 0.2:
+            lines.append(mutated(r, lines[-1], r.choice([1, 2, 3])))
+    df = spark.createDataFrame([(n // 2, t, "x") for n, t in enumerate(lines)], "doc_id long, text string, _gone string")
+    order = {(r_["doc_id"], r_["text"]): (r_["doc_id"], r_["th"]) for r_ in df.withColumn("th", F.xxhash64("text")).collect()}
+    places = sorted((order[n // 2, t], t) for n, t in enumerate(lines))
+    near = {p for i, (p, t) in enumerate(places) if any(u != t and edit(u, t) <= 2 for _, u in places[:i])}
+    got = {(x["doc"], x["th"]) for x in line_dedup.dropped_lines(df).where("near").collect()}
+    assert got == near and len(near) > 20
+    kept = line_dedup.without_repeated_lines(df)
+    assert kept.columns == df.columns and kept.where("text <> ''").count() == len({t for _, t in places if True} - {t for p, t in places if p in near})
+
+
 def test_lines_of_odd_rows(spark, odd_docs):
     r = line_dedup.dedup_report(odd_docs).collect()
     assert len(r) == 8 and all(x["n_dropped"] == len(x["dropped"]) for x in r)
