@@ -24,6 +24,8 @@ import regex
 #: A memo holds so many pieces of so many characters at most: 110 MB with short ones, 200 MB at worst.
 LONGEST_MEMO = 48
 MEMO_ENTRIES = 500_000
+#: What a classifier's memo holds at most; its values are shared.
+CODED_ENTRIES = 250_000
 
 # The published splitting patterns of byte-level and of lower-cased word vocabularies.
 BYTE_LEVEL = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"

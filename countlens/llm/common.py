@@ -128,6 +128,13 @@ def remainder(divisor: int):
     return F.crc32(F.col("doc_id").cast("string").cast("binary")) % divisor
 
 
+def sliced(batches, rows: int = 512):
+    """The same rows in batches of so many at most, so that few texts are Python objects at a time."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def passing(docs: DataFrame, scores, keep, text_col: str = "text") -> DataFrame:
     """The rows of docs, whole, whose score keep accepts.  scores makes a function of a list of texts
     within each task.  Narrow: rows stay where they are and no id is needed to find them again."""
@@ -138,7 +145,7 @@ def passing(docs: DataFrame, scores, keep, text_col: str = "text") -> DataFrame:
         import pyarrow as pa
 
         score = scores()
-        for b in batches:
+        for b in sliced(batches):
             ok = keep(np.asarray(score([t or "" for t in b.column(at).to_pylist()]), float))
             yield b.filter(pa.array(ok, pa.bool_()))
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty, without_rows, written
+from .common import sliced, text_or_empty, without_rows, written
 from .components import components
 from .simhash import _signed, fingerprint, trie_links, words_of
 
@@ -75,7 +75,7 @@ def _bucket(s: np.ndarray) -> np.ndarray:
 
 
 def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in sliced(batches):
         split = [words_of(t) for t in b.column(1).to_pylist()]
         keys, fps = pa.array(map(_key, split), pa.int64()), pa.array((_signed(fingerprint(w, SIZE)) for w in split), pa.int64())
         bits = pa.array((parities(shingles(w)) for w in split), pa.binary())
@@ -84,7 +84,7 @@ def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     table = np.zeros(BUCKETS, np.int64)
-    for b in batches:
+    for b in sliced(batches):
         found = [_bucket(shingles(words_of(t))) for t in b.column(1).to_pylist()]
         if found:
             table += np.bincount(np.concatenate(found), minlength=BUCKETS)
@@ -97,7 +97,7 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _prefixes(table):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts, met = table.value, set()  # a task gives each text once, however many copies it reads
-        for b in batches:
+        for b in sliced(batches):
             token, key, size, pos = [], [], [], []
             for t in b.column(1).to_pylist():
                 k = _key(w := words_of(t))
@@ -186,12 +186,12 @@ def _between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in sliced(batches):
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingles(words_of(t)).tobytes() for t in b.column(1).to_pylist()], pa.binary())], ["k", "s"])
 
 
 def _keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in sliced(batches):
         yield pa.RecordBatch.from_arrays([pa.array((_key(words_of(t)) for t in b.column(1).to_pylist()), pa.int64()), b.column(1)], ["k", "text"])
 
 

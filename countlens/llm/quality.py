@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import itertools
 import re
+from array import array
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chunks
-from .common import bounded_sample, passing, remainder, table, text_or_empty
+from .common import bounded_sample, passing, remainder, sliced, table, text_or_empty
 
 #: The documented bounds of the training sample.
 MAX_ROWS_PER_CLASS = 3000
@@ -76,6 +77,7 @@ class Model:
     temperature: float
     shift: float
     memo: dict = field(default_factory=dict)
+    shared: dict = field(default_factory=dict)
 
     def codes(self, piece: str) -> tuple[int, ...]:
         return tuple(self.words.get(w, 0) * 1024 + self.shapes.get(f, 0) for w, f in units(piece))
@@ -184,18 +186,20 @@ def fit_model(rows: list[tuple[int, str, int]], totals: dict[int, int], seed: in
     seqs = [np.array([number.setdefault(c, len(number)) for c in t.split()], np.int32) for _, t, _ in rows]
     times = np.bincount(np.concatenate(seqs), minlength=len(number)) if number else np.zeros(0, int)
     words, shapes = Counter(), Counter()
-    form: list[list[tuple[str, str]]] = []
     for c, n in zip(number, times.tolist(), strict=True):
-        form.append(units(c))
-        for w, f in form[-1]:
+        for w, f in units(c):
             words[w] += n
             shapes[f] += n
     by = lambda c, least, most: {w: n for n, (w, _) in enumerate(sorted(((w, k) for w, k in c.items() if k >= least and w), key=lambda x: (-x[1], x[0]))[:most], 1)}
     word_ids, shape_ids = by(words, 4, MAX_WORDS), by(shapes, 2, 1000)
     model = Model(word_ids, shape_ids, None, None, None, None, [], 1.0, 0.0)
-    code = [np.array([word_ids.get(w, 0) * 1024 + shape_ids.get(f, 0) for w, f in u], np.int32) for u in form]
-    starts, flat = np.cumsum([0, *map(len, code)]), np.concatenate([*code, np.zeros(0, np.int32)])
-    del number, form, code
+    code, sizes = array("i"), array("i", [0])  # pieces are taken apart twice rather than kept
+    for c in number:
+        before = len(code)
+        code.extend(word_ids.get(w, 0) * 1024 + shape_ids.get(f, 0) for w, f in units(c))
+        sizes.append(len(code) - before)
+    del number, words, shapes
+    flat, starts = np.frombuffer(code, np.int32), np.cumsum(np.frombuffer(sizes, np.int32))
     codes = [flat[_ranges(starts[q], starts[q + 1])].astype(np.int64) for q in seqs]
     model.vectors = _context([c >> 10 for c in codes], len(word_ids) + 1, WORD_DIM, seed)
     model.shape_vectors = _context([c & 1023 for c in codes], len(shape_ids) + 1, SHAPE_DIM, seed + 1)
@@ -226,14 +230,14 @@ def scorer(broadcast):
 
     def make():
         model: Model = broadcast.value
-        memo = chunks.sole(model.memo)
+        memo, shared = chunks.sole(model.memo), model.shared
 
         def codes_of(text: str) -> np.ndarray:
             parts = text.split()
             try:
                 found = [memo[c] for c in parts]
             except KeyError:
-                if len(memo) > chunks.MEMO_ENTRIES:
+                if len(memo) > chunks.CODED_ENTRIES:
                     memo.clear()
                 found = []
                 for c in parts:
@@ -241,7 +245,7 @@ def scorer(broadcast):
                     if k is None:
                         k = model.codes(c)
                         if len(c) <= chunks.LONGEST_MEMO:
-                            memo[c] = k
+                            memo[c] = k = shared.setdefault(k, k)
                     found.append(k)
             return np.fromiter(itertools.chain.from_iterable(found), np.int64)
 
@@ -258,7 +262,7 @@ def scorer(broadcast):
 def _score(broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         score = scorer(broadcast)()
-        for b in batches:
+        for b in sliced(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(score(b.column(1).to_pylist()), pa.float64())], ["doc_id", "score"])
 
     return run

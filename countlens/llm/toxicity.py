@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chunks
-from .common import bounded_sample, passing, remainder, table, text_or_empty
+from .common import bounded_sample, passing, remainder, sliced, table, text_or_empty
 
 #: The documented bounds of the examples.
 MAX_ROWS_PER_CLASS = 2500
@@ -111,6 +111,7 @@ class Model:
     k: int = NEAREST
     heads: frozenset = frozenset()
     memo: dict = field(default_factory=dict)
+    shared: dict = field(default_factory=dict)
 
     def codes(self, chunk: str) -> tuple[str, ...]:
         """The terms of a piece that the vocabulary has, alone or repeated."""
@@ -199,7 +200,7 @@ def scorer(broadcast):
 
     def make():
         model: Model = broadcast.value
-        memo = chunks.sole(model.memo)
+        memo, shared = chunks.sole(model.memo), model.shared
         clean = model.probability(model.votes([]))
 
         def found_in(text: str) -> list[tuple[str, ...]]:
@@ -208,7 +209,7 @@ def scorer(broadcast):
                 return [v for v in [memo[c] for c in parts] if v]
             except KeyError:
                 pass
-            if len(memo) > chunks.MEMO_ENTRIES:
+            if len(memo) > chunks.CODED_ENTRIES:
                 memo.clear()
             found = []
             for c in parts:
@@ -216,7 +217,7 @@ def scorer(broadcast):
                 if v is None:
                     v = model.codes(c)
                     if len(c) <= chunks.LONGEST_MEMO:
-                        memo[c] = v
+                        memo[c] = shared.setdefault(v, v)
                 if v:
                     found.append(v)
             return found
@@ -240,7 +241,7 @@ def _score(broadcast):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, score = broadcast.value, scorer(broadcast)()
         kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("label", pa.int32()), ("cosine", pa.float64())]))
-        for b in batches:
+        for b in sliced(batches):
             got = score(b.column(1).to_pylist())
             evidence = [[{"doc_id": model.examples[d], "label": int(model.labels[d]), "cosine": s} for d, s in near] for _, near in got]
             yield pa.RecordBatch.from_arrays(
