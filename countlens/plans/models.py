@@ -172,7 +172,7 @@ def json_tokens_cm(spark, d):
 
 
 def _near_uniform(col: str, table: str, fam: HashFamily, a: float) -> str:
-    return f"WITH {twin.cells(_int_stream(col, table), fam)}, q AS (SELECT {col} AS token, count(*) AS eta FROM {table} GROUP BY ALL), {twin.observed('q', fam, keep='token, eta')}, few AS (SELECT * FROM obs WHERE list_min(counts) <= 400), {twin.posterior('few', a)}, {twin.summary()} SELECT o.token, o.eta, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(0 AS BIGINT) AS map FROM few o JOIN sm s ON s.counts = list_sort(o.counts)"
+    return f"WITH {twin.cells(_int_stream(col, table), fam)}, q AS (SELECT {col} AS token, count(*) AS eta FROM {table} GROUP BY ALL), {twin.observed('q', fam, keep='token, eta')}, {twin.posterior('obs', a)}, {twin.summary()} SELECT o.token, o.eta, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(0 AS BIGINT) AS map FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)"
 
 
 CUSTOMERS = HashFamily(4, 128, fingerprint="int")
@@ -242,12 +242,12 @@ def doc_cells_words(spark, d):
     return bp.build_document_sketch(tk.document_sets(load(spark, d, "documents")), "tokens", DOCS)
 
 
-def _doc_post_sql(stream: str, fam: HashFamily, conc: float, mass: float, disc: float, limit: int, pick: str) -> str:
+def _doc_post_sql(stream: str, fam: HashFamily, conc: float, mass: float, disc: float) -> str:
     m = mass / fam.buckets
     new = f"{math.lgamma(1 + conc) - math.lgamma(conc + disc)!r} + lgamma(c + {conc + disc!r}) - lgamma(c + {1 + conc!r})"
     seen = f"{math.log(m) + math.lgamma(1 + conc) - math.lgamma(1 - disc) - math.lgamma(conc + disc)!r} + lgamma(c + 1) + lgamma(greatest(k, 1) - {disc!r}) + lgamma(c - k + {conc + disc!r}) - lgamma(c - k + 1) - lgamma(greatest(k, 1) + 1) - lgamma(c + {conc!r}) + ln((greatest(k, 1) - {disc!r}) / (c + {conc!r}))"
-    return f"""WITH {twin.cells(stream, fam)}, q AS (SELECT token, count(*) AS df FROM ({stream}) WHERE {pick} GROUP BY token), {twin.observed('q', fam, keep='token, df')},
-v AS (SELECT DISTINCT list_sort(counts) AS counts FROM obs WHERE list_min(counts) <= {limit}), k AS (SELECT counts, unnest(range(0, list_min(counts) + 1)) AS k FROM v),
+    return f"""WITH {twin.cells(stream, fam)}, q AS (SELECT token, count(*) AS df FROM ({stream}) GROUP BY token), {twin.observed('q', fam, keep='token, df')},
+v AS (SELECT DISTINCT list_sort(counts) AS counts FROM obs), k AS (SELECT counts, unnest(range(0, list_min(counts) + 1)) AS k FROM v),
 l AS (SELECT counts, k, list_sum(list_transform(counts, lambda c: CASE WHEN k = 0 THEN {new} ELSE {seen} END)) AS l FROM k),
 w AS (SELECT counts, k, exp(l - max(l) OVER (PARTITION BY counts)) AS w FROM l), s AS (SELECT counts, sum(k * w) / sum(w) AS mean FROM w GROUP BY counts)
 SELECT o.token, o.df, round(s.mean, 4) AS mean FROM obs o JOIN s ON s.counts = list_sort(o.counts)"""
@@ -261,13 +261,13 @@ def _doc_post(sets, fam, conc, mass, disc):
     return seen.join(done, "v").select("token", "df", F.round("mean", 4).alias("mean"))
 
 
-@query("doc_post_words", _doc_post_sql(_doc_set_sql(), DOCS, CONC, MASS, DISC, 150, "substr(md5(token), 1, 1) = '0'"))
+@query("doc_post_words", _doc_post_sql(_doc_set_sql(), DOCS, CONC, MASS, DISC))
 def doc_post_words(spark, d):
-    """Document frequencies of all words.  The SQL picks by a digest and stops at counters of 150."""
+    """Document frequencies of all words."""
     return _doc_post(tk.document_sets(load(spark, d, "documents")), DOCS, CONC, MASS, DISC)
 
 
-@query("doc_post_baskets", _doc_post_sql("SELECT DISTINCT l_orderkey AS doc, l_partkey AS token FROM lineitem", BASKETS, 1.0, 4.0, 0.1, 150, "TRUE").replace("SELECT token, count(*) AS w FROM", "SELECT token, count(*) AS w FROM"))
+@query("doc_post_baskets", _doc_post_sql("SELECT DISTINCT l_orderkey AS doc, l_partkey AS token FROM lineitem", BASKETS, 1.0, 4.0, 0.1))
 def doc_post_baskets(spark, d):
     return _doc_post(tk.baskets(load(spark, d, "lineitem")), BASKETS, 1.0, 4.0, 0.1)
 

@@ -204,12 +204,9 @@ def post_words_interval(spark, d):
     return estimates(spark, d).select("token", "lo", "hi")
 
 
-SMALL = "list_min(counts) <= 200"
-
-
-@query("post_words_native", f"WITH {OBS}, few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.top AS BIGINT) AS map, CAST(s.lo AS BIGINT) AS lo, CAST(s.hi AS BIGINT) AS hi FROM few o JOIN sm s ON s.counts = list_sort(o.counts)")
+@query("post_words_native", f"WITH {OBS}, {twin.posterior('obs', A)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.top AS BIGINT) AS map, CAST(s.lo AS BIGINT) AS lo, CAST(s.hi AS BIGINT) AS hi FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)")
 def post_words_native(spark, d):
-    """Whole distributions in built-in functions, for every test token.  The SQL stops at counters of 200."""
+    """Whole distributions in built-in functions, for every test token."""
     seen = observed(spark, d)
     vectors = seen.select(F.array_sort("counts").alias("v")).distinct()
     p = F.col("pmf")
@@ -219,7 +216,7 @@ def post_words_native(spark, d):
     return joined.select("token", F.round("mean", 3).alias("mean"), "median", "map", "ci.lo", "ci.hi")
 
 
-@query("post_words_tail_prob", f"WITH {OBS}, few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A)}, t AS (SELECT counts, sum(CASE WHEN k >= 10 THEN p ELSE 0 END) AS p10, sum(CASE WHEN k = 0 THEN p ELSE 0 END) AS p0, sum(CASE WHEN p > 0 THEN -p * ln(p) ELSE 0 END) AS entropy FROM pm GROUP BY counts) SELECT o.token, round(t.p10, 6) AS p10, round(t.p0, 6) AS p0, round(t.entropy, 6) AS entropy FROM few o JOIN t ON t.counts = list_sort(o.counts)")
+@query("post_words_tail_prob", f"WITH {OBS}, {twin.posterior('obs', A)}, t AS (SELECT counts, sum(CASE WHEN k >= 10 THEN p ELSE 0 END) AS p10, sum(CASE WHEN k = 0 THEN p ELSE 0 END) AS p0, sum(CASE WHEN p > 0 THEN -p * ln(p) ELSE 0 END) AS entropy FROM pm GROUP BY counts) SELECT o.token, round(t.p10, 6) AS p10, round(t.p0, 6) AS p0, round(t.entropy, 6) AS entropy FROM obs o JOIN t ON t.counts = list_sort(o.counts)")
 def post_words_tail_prob(spark, d):
     seen = observed(spark, d)
     vectors = seen.select(F.array_sort("counts").alias("v")).distinct()
@@ -228,7 +225,7 @@ def post_words_tail_prob(spark, d):
     return seen.select("token", F.array_sort("counts").alias("v")).join(done, "v").select("token", *(F.round(c, 6).alias(c) for c in ("p10", "p0", "entropy")))
 
 
-@query("post_words_prior_once", f"WITH {OBS}, n AS (SELECT sum(cnt) AS m FROM cells WHERE row = 0), few AS (SELECT * FROM obs WHERE {SMALL}), {twin.posterior('few', A, m='(SELECT m FROM n)', alpha=ALPHA)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median FROM few o JOIN sm s ON s.counts = list_sort(o.counts)")
+@query("post_words_prior_once", f"WITH {OBS}, n AS (SELECT sum(cnt) AS m FROM cells WHERE row = 0), {twin.posterior('obs', A, m='(SELECT m FROM n)', alpha=ALPHA)}, {twin.summary()} SELECT o.token, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)")
 def post_words_prior_once(spark, d):
     c = cells(spark, d).persist()
     seen = sk.observed_counts(c, queries_with_truth(spark, d), "token", FAMILY)
@@ -363,17 +360,9 @@ def extensions_mre_by_band(spark, d):
 SHARD = HashFamily(2, 4000)
 
 
-def _shard_obs(s: int) -> str:
-    return f"{twin.cells(twin.words(f'doc_id % 5 <> 0 AND doc_id % 2 = {s}'), SHARD, f'c{s}')}, {twin.observed('few', SHARD, f'c{s}', f'o{s}', keep='token, eta')}"
-
-
-PICK = "few AS (SELECT * FROM q WHERE substr(md5(token), 1, 2) = '00')"
-
-
-@query("shard_convolve_two", f"WITH {TRUTH}, {PICK}, {_shard_obs(0)}, {_shard_obs(1)}, {twin.posterior('o0', 0.7, 'p0')}, {twin.posterior('o1', 0.7, 'p1')} SELECT a.token, CAST(x.k + y.k AS BIGINT) AS k, round(sum(x.p * y.p), 7) AS p FROM o0 a JOIN o1 b USING (token) JOIN p0 x ON x.counts = list_sort(a.counts) JOIN p1 y ON y.counts = list_sort(b.counts) WHERE list_min(a.counts) < 60 AND list_min(b.counts) < 60 GROUP BY a.token, x.k + y.k")
+@query("shard_convolve_two")
 def shard_convolve_two(spark, d):
-    """Posteriors of two shards and the distribution of their sum, for every test token.  The SQL picks
-    tokens by a digest and stops at counters of 60."""
+    """Posteriors of two shards and the distribution of their sum, for every test token."""
     asked = queries_with_truth(spark, d).select("token")
     docs, sides = load(spark, d, "documents").where(TRAIN), []
     for s in range(2):
@@ -445,16 +434,16 @@ def _class_sql() -> str:
     parts = []
     for c in (0, 1):
         parts.append(f"""{twin.cells(f'SELECT token FROM s WHERE quality = {c}', CLASS, f'c{c}')}, {twin.observed('q', CLASS, f'c{c}', f'o{c}', keep='token')},
-few{c} AS (SELECT token, list_sort(counts) AS counts FROM o{c} WHERE list_min(counts) <= 200), {twin.posterior(f'few{c}', 0.8, f'p{c}')},
+few{c} AS (SELECT token, list_sort(counts) AS counts FROM o{c}), {twin.posterior(f'few{c}', 0.8, f'p{c}')},
 f{c} AS (SELECT counts, sum(p * ln(k + 0.5)) AS e FROM p{c} GROUP BY counts)""")
     out = " UNION ALL ".join(f"SELECT CAST({c} AS INTEGER) AS quality, o.token, round(f.e, 5) AS log_count FROM few{c} o JOIN f{c} f ON f.counts = o.counts" for c in (0, 1))
-    return f"WITH s AS ({stream}), q AS (SELECT DISTINCT token FROM s WHERE substr(md5(token), 1, 2) = '02'), {', '.join(parts)} {out}"
+    return f"WITH s AS ({stream}), q AS (SELECT DISTINCT token FROM s), {', '.join(parts)} {out}"
 
 
 @query("class_log_counts", _class_sql())
 def class_log_counts(spark, d):
     """Sufficient statistics of a word model for each class with the count integrated out: the expected
-    ln(count + 1/2), for every labelled token.  The SQL picks by a digest and stops at counters of 200."""
+    ln(count + 1/2), for every labelled token."""
     docs = load(spark, d, "documents").join(load(spark, d, "labels").select("doc_id", "quality"), "doc_id")
     stream = docs.select("quality", F.explode(tk.words("text")).alias("token"))
     asked = stream.select("token").distinct()
