@@ -157,6 +157,9 @@ def fit_alpha(cells: DataFrame, family: HashFamily, method: str = "newton") -> F
 def fit_alpha_per_row(cells: DataFrame, family: HashFamily) -> dict[int, Fit]:
     """The fit of each row alone: they should agree."""
     by: dict[int, dict[int, int]] = {n: {} for n in range(family.rows)}
-    for r in counter_histogram(cells, family).limit(MAX_HISTOGRAM).collect():
+    rows = counter_histogram(cells, family).limit(MAX_HISTOGRAM + 1).collect()
+    if len(rows) > MAX_HISTOGRAM:
+        raise ValueError("too many distinct counters for the driver")
+    for r in rows:
         by[r["row"]][r["cnt"]] = r["cells"]
     return {n: maximise(Likelihood(h, 1, family.buckets)) for n, h in by.items()}

@@ -240,8 +240,10 @@ class Kernel:
         self.a, self.u = a, kernel_values(a, 1024)
 
     def upto(self, g: int) -> np.ndarray:
+        if g > MAX_KERNEL:
+            raise ValueError("counters are too large for whole distributions; use posterior_blocks")
         if g >= len(self.u):
-            self.u = kernel_values(self.a, 2 * g)
+            self.u = kernel_values(self.a, min(2 * g, MAX_KERNEL))
         return self.u
 
 

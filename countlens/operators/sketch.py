@@ -19,8 +19,8 @@ from pyspark.sql import functions as F
 
 from countlens.hashing import P, HashFamily
 
-#: A dense table of up to this many bytes is broadcast.
-BROADCAST_BYTES = 256 << 20
+#: A dense table of up to this many bytes is broadcast; it passes one task as structs, several times as large.
+BROADCAST_BYTES = 32 << 20
 
 
 def size_for(eps: float, delta: float) -> tuple[int, int]:
@@ -201,28 +201,37 @@ def range_query(cells: DataFrame, ranges: list[tuple[int, int]], bits: int, fami
 def build_conservative(df: DataFrame, tok: str, order: list[str], family: HashFamily, shards: int = 1) -> DataFrame:
     """Conservative update: an arrival raises only the smallest of its counters.
 
-    The result depends on the order, so each shard (by a hash of the order columns) is worked off in
-    order by one task with a dense table; the tables add up, and the sum stays an upper bound.
+    The result depends on the order, so each shard (by a hash of the order columns) streams through one
+    task in that order, which holds a dense table and one batch of arrivals; the tables add up, and the
+    sum stays an upper bound.  One shard is the sequential sketch itself.  Null tokens don't count.
     """
-    import pandas as pd
-
+    names = [f"__o{n}" for n in range(len(order))]
     rows = df.where(F.col(tok).isNotNull()).select(
-        F.pmod(F.xxhash64(*order), F.lit(shards)).cast("int").alias("shard"), *[F.col(c).alias(f"__o{n}") for n, c in enumerate(order)], family.buckets_of(tok).alias("b")
+        F.pmod(F.xxhash64(*order), F.lit(shards)).cast("int").alias("shard"), *[F.col(c).alias(n) for c, n in zip(order, names, strict=True)],
+        family.buckets_of(tok).alias("b"),
     )
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values([c for c in pdf.columns if c.startswith("__o")], kind="stable")
-        table = [[0] * family.buckets for _ in range(family.rows)]
-        for b in pdf["b"]:
-            new = min(t[j] for t, j in zip(table, b, strict=True)) + 1
-            for t, j in zip(table, b, strict=True):
-                if t[j] < new:
-                    t[j] = new
-        dense_ = np.array(table)
-        row, bucket = np.nonzero(dense_)
-        return pd.DataFrame({"row": row.astype("int32"), "bucket": bucket.astype("int32"), "cnt": dense_[row, bucket]})
-
-    return rows.groupBy("shard").applyInPandas(run, "row int, bucket int, cnt long").groupBy("row", "bucket").agg(F.sum("cnt").alias("cnt"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tables: dict[int, list[list[int]]] = {}
+        for batch in batches:
+            places = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, family.rows).tolist()
+            for shard, at in zip(batch.column(0).to_pylist(), places, strict=True):
+                table = tables.get(shard)
+                if table is None:
+                    table = tables[shard] = [[0] * family.buckets for _ in range(family.rows)]
+                new = min(t[j] for t, j in zip(table, at, strict=True)) + 1
+                for t, j in zip(table, at, strict=True):
+                    if t[j] < new:
+                        t[j] = new
+        for table in tables.values():
+            counts = np.array(table, np.int64)
+            row, bucket = np.nonzero(counts)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(row.astype(np.int32)), pa.array(bucket.astype(np.int32)), pa.array(counts[row, bucket])], ["row", "bucket", "cnt"]
+            )
+
+    sorted_ = rows.repartition(shards, "shard").sortWithinPartitions("shard", *names).select("shard", "b")
+    return sorted_.mapInArrow(run, "row int, bucket int, cnt long").groupBy("row", "bucket").agg(F.sum("cnt").alias("cnt"))
 
 
 def prequential_counts(df: DataFrame, tok: str, order: list[str], family: HashFamily, block: Column | None = None) -> DataFrame:
@@ -254,6 +263,8 @@ def metadata(family: HashFamily, m: int) -> dict:
 
 def to_bytes(cells: DataFrame, family: HashFamily) -> bytes:
     """A table of bounded size as bytes: a header line of JSON, then counters as 64-bit integers."""
+    if sketch_bytes(family) > BROADCAST_BYTES:
+        raise ValueError("the table is too large for the driver; use save")
     table = np.zeros((family.rows, family.buckets), "<i8")
     for r in cells.collect():
         table[r["row"], r["bucket"]] = r["cnt"]

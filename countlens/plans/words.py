@@ -16,7 +16,7 @@ from countlens.operators import sketch as sk
 from countlens.sources import tokens as tk
 from countlens.sources.tables import load
 
-from . import twin
+from . import registry, twin
 from .registry import query
 
 FAMILY = HashFamily(4, 8000)
@@ -271,9 +271,77 @@ def mre_grid_rollup(spark, d):
     return sets.agg(F.count("*").alias("n"), F.round(F.avg("e"), 5).alias("mre"))
 
 
+def _grid_estimates(spark, d, alpha_of):
+    """(n_rows, buckets, alpha, token, eta, cm, mean, median, map) of all sizes; alpha_of(cells, family)."""
+    truth = queries_with_truth(spark, d).persist()
+    stream = train(spark, d).groupBy("token").agg(F.count("*").alias("w")).persist()
+    out = None
+    for n, j in GRID:
+        fam = HashFamily(n, j)
+        c = sk.build_sketch(stream, "token", fam, weight="w")
+        alpha = alpha_of(c, fam)
+        seen = sk.observed_counts(c, truth, "token", fam).withColumn("cm", F.array_min("counts"))
+        one = post.summaries(seen, post.bucket_alpha(alpha, j)).select(
+            F.lit(n).alias("n_rows"), F.lit(j).alias("buckets"), F.lit(float(alpha)).alias("alpha"), "token", "eta", "cm", "mean", "median", "map"
+        )
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("mre_curves_grid")
+def mre_curves_grid(spark, d):
+    """The central experiment: at each of the nine sizes the concentration is fitted, and the relative error of
+    the smallest counter, mean, median and mode is averaged over the test tokens of each true count."""
+    e = _grid_estimates(spark, d, lambda c, fam: eb.fit_alpha(c, fam).alpha).where("eta > 0")
+    curves = acc.stacked(e.drop("token")).withColumn("e", acc.relative_error(F.col("value"), F.col("eta")))
+    return curves.groupBy("n_rows", "buckets", "alpha", "estimator", "eta").agg(F.count("*").alias("n"), F.avg("e").alias("mre"))
+
+
+def _grid_bands_sql() -> str:
+    parts = []
+    for n, j in GRID:
+        fam = HashFamily(n, j)
+        parts.append(f"SELECT CAST({n} AS INTEGER) AS n_rows, CAST({j} AS INTEGER) AS buckets, estimator, eta, value FROM (WITH {twin.cells(twin.words(TRAIN), fam)}, {twin.observed('q', fam, keep='token, eta')}, {twin.posterior('obs', ALPHA / j)}, {twin.summary()}, e AS (SELECT o.token, o.eta, CAST(list_min(o.counts) AS BIGINT) AS cm, s.* EXCLUDE (counts) FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)), {STACK} SELECT * FROM st)")
+    return f"WITH {TRUTH}, g AS ({' UNION ALL '.join(parts)}) SELECT n_rows, buckets, estimator, {twin.BAND} AS band, count(*) AS n, round(avg(abs(value - eta) / eta), 5) AS mre FROM g WHERE eta > 0 GROUP BY ALL"
+
+
+@query("mre_grid_estimators", _grid_bands_sql())
+def mre_grid_estimators(spark, d):
+    """All estimators at all nine sizes under one given concentration, by band of true count."""
+    e = _grid_estimates(spark, d, lambda c, fam: ALPHA).drop("token", "alpha")
+    return acc.mre_by_band(e, acc.ESTIMATORS, "n_rows", "buckets").withColumn("mre", F.round("mre", 5))
+
+
+@query("pit_words", f"WITH {OBS}, {twin.posterior('obs', A)}, z AS (SELECT p.cdf - p.p / 2 AS mid FROM obs o JOIN pm p ON p.counts = list_sort(o.counts) AND p.k = o.eta) SELECT CAST(least(floor(mid * 10), 9) AS INTEGER) AS bin, count(*) AS n FROM z GROUP BY ALL")
+def pit_words(spark, d):
+    """Where the true counts of the test tokens lie in their posteriors: flat if these are calibrated."""
+    return acc.pit(post.posterior(observed(spark, d), A))
+
+
+@query("coverage_words", f"WITH {EST} SELECT {twin.BAND} AS band, count(*) AS n, round(avg(CASE WHEN eta BETWEEN lo AND hi THEN 1.0 ELSE 0.0 END), 6) AS coverage, round(avg(hi - lo), 4) AS mean_width FROM e GROUP BY ALL")
+def coverage_words(spark, d):
+    """Share of the test tokens whose true count lies in the 90 % interval, by band of true count."""
+    e = estimates(spark, d).withColumn("inside", F.col("eta").between(F.col("lo"), F.col("hi")).cast("double"))
+    return e.groupBy(acc.band(F.col("eta")).alias("band")).agg(
+        F.count("*").alias("n"), F.round(F.avg("inside"), 6).alias("coverage"), F.round(F.avg(F.col("hi") - F.col("lo")), 4).alias("mean_width")
+    )
+
+
 FINE = HashFamily(4, 12000)
 
 
+@query("post_examples_highest", f"WITH {TRUTH}, {twin.cells(twin.words(TRAIN), FINE)}, pick AS (SELECT token, eta, kind FROM (SELECT token, eta, CASE WHEN eta = 1 THEN 'low' WHEN eta BETWEEN 25 AND 35 THEN 'medium' END AS kind FROM q) WHERE kind IS NOT NULL QUALIFY row_number() OVER (PARTITION BY kind ORDER BY md5(token)) <= 5 UNION ALL SELECT * FROM (SELECT token, eta, 'highest' FROM q ORDER BY eta DESC, token LIMIT 5)), {twin.observed('pick', FINE, keep='token, eta, kind')}, {twin.posterior('obs', ALPHA / 12000)}, {twin.summary()} SELECT o.kind, o.token, o.eta, CAST(list_min(o.counts) AS BIGINT) AS cm, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.map AS BIGINT) AS map FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)")
+def post_examples_highest(spark, d):
+    """Truth and estimates beside each other for rare, medium and the most frequent tokens, five of each."""
+    q = queries_with_truth(spark, d)
+    kind = F.when(F.col("eta") == 1, "low").when(F.col("eta").between(25, 35), "medium")
+    order = Window.partitionBy("kind").orderBy(F.md5(F.col("token").cast("binary")))
+    pick = q.withColumn("kind", kind).where("kind is not null").withColumn("r", F.row_number().over(order)).where("r <= 5").drop("r")
+    pick = pick.unionByName(q.orderBy(F.desc("eta"), "token").limit(5).withColumn("kind", F.lit("highest")))
+    seen = sk.observed_counts(cells(spark, d, FINE), pick, "token", FINE).withColumn("cm", F.array_min("counts"))
+    return post.summaries(seen, ALPHA / 12000).select("kind", "token", "eta", "cm", F.round("mean", 3).alias("mean"), "median", "map")
+
+
 @query("post_examples_curves", f"WITH {TRUTH}, {twin.cells(twin.words(TRAIN), FINE)}, pick AS (SELECT token, eta, kind FROM (SELECT token, eta, CASE WHEN eta = 1 THEN 'low' WHEN eta BETWEEN 25 AND 35 THEN 'medium' WHEN eta BETWEEN 150 AND 400 THEN 'high' END AS kind FROM q) WHERE kind IS NOT NULL QUALIFY row_number() OVER (PARTITION BY kind ORDER BY md5(token)) = 1), {twin.observed('pick', FINE, keep='token, eta, kind')}, {twin.posterior('obs', ALPHA / 12000)} SELECT o.kind, o.token, o.eta, CAST(p.k AS BIGINT) AS k, round(p.p, 8) AS p FROM obs o JOIN pm p ON p.counts = list_sort(o.counts)")
 def post_examples_curves(spark, d):
     """Whole distributions of a rare, a medium and a frequent token."""
@@ -344,16 +412,40 @@ def base_builtin_topk(spark, d):
     return train(spark, d).agg(F.expr("approx_top_k(token, 50, 10000)").alias("top")).select(F.explode("top").alias("t")).select("t.item", "t.count")
 
 
-@query("extensions_mre_by_band")
-def extensions_mre_by_band(spark, d):
-    """All ways to count side by side: mean relative error by band."""
+def _extensions(spark, d):
+    """(token, eta) and an estimate for each linear way to count."""
     c = cells(spark, d).persist()
     q = post.summaries(sk.observed_counts(c, queries_with_truth(spark, d), "token", FAMILY).withColumn("cm", F.array_min("counts")), A).select("token", "eta", "cm", "mean", "median")
     q = base.count_mean_min(c, q, "token", FAMILY, sk.total(c))
     q = base.count_sketch_query(base.count_sketch(train(spark, d), "token", FAMILY), q, "token", FAMILY)
     array, fam = base.counting_bloom(train(spark, d), "token", 32000, 4)
-    q = base.counting_bloom_query(array, q, "token", fam)
-    return acc.mre_by_band(q, ("cm", "mean", "median", "cmm", "cs", "cbf"))
+    return base.counting_bloom_query(array, q, "token", fam)
+
+
+@query("extensions_mre_by_band")
+def extensions_mre_by_band(spark, d):
+    """All ways to count side by side: mean relative error by band.  The conservative sketch takes the training
+    split in document order, in four shards."""
+    stream = load(spark, d, "documents").where(TRAIN).select("doc_id", F.posexplode(tk.words("text")).alias("pos", "token"))
+    cu = sk.build_conservative(stream, "token", ["doc_id", "pos"], FAMILY, shards=4)
+    q = sk.point_query(cu, _extensions(spark, d).withColumnRenamed("cm", "plain"), "token", FAMILY).withColumnsRenamed({"cm": "cu", "plain": "cm"})
+    return acc.mre_by_band(q, ("cm", "cu", "mean", "median", "cmm", "cs", "cbf"))
+
+
+def _extensions_sql() -> str:
+    sql = registry.SQL
+    names = ("cm", "mean", "median", "cmm", "cs", "cbf")
+    values = ", ".join(f"{n}::DOUBLE" for n in names)
+    return f"""WITH a AS (WITH {EST} SELECT token, eta, cm, mean, median FROM e), b AS ({sql['base_count_mean_min']}), c AS ({sql['base_count_sketch']}), f AS ({sql['base_counting_bloom']}),
+j AS (SELECT a.*, b.cmm, c.cs, f.cbf FROM a JOIN b USING (token) JOIN c USING (token) JOIN f USING (token)),
+st AS (SELECT eta, unnest([{', '.join(repr(n) for n in names)}]) AS estimator, unnest([{values}]) AS value FROM j)
+SELECT estimator, {twin.BAND} AS band, count(*) AS n, round(avg(abs(value - eta) / eta), 3) AS mre FROM st WHERE eta > 0 GROUP BY ALL"""
+
+
+@query("extensions_linear_mre_by_band", _extensions_sql())
+def extensions_linear_mre_by_band(spark, d):
+    """The same for the ways whose tables add up."""
+    return acc.mre_by_band(_extensions(spark, d), ("cm", "mean", "median", "cmm", "cs", "cbf")).withColumn("mre", F.round("mre", 3))
 
 
 # Parallel
