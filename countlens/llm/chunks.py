@@ -21,9 +21,9 @@ from typing import Any
 
 import regex
 
-#: A memo holds so many pieces of so many characters at most: 110 MB with short ones, 200 MB at worst.
+#: A tokenizer's memo holds so many pieces of so many characters at most: 200 MB with short ones.
 LONGEST_MEMO = 48
-MEMO_ENTRIES = 500_000
+MEMO_ENTRIES = 900_000
 #: What a classifier's memo holds at most; its values are shared.
 CODED_ENTRIES = 250_000
 
@@ -158,17 +158,37 @@ class Chunked:
 
     def learn(self, texts: list[str]) -> None:
         """Encodes, in one call, the short pieces of these texts that the memo lacks."""
-        new: set[str] = set()
+        self._learn([text.split(" ")[1 if self.leading_space else 0 :] for text in texts])
+
+    def _learn(self, split: list[list[str]]) -> None:
         memo = sole(self.memo)
-        for text in texts:
-            new.update(text.split(" ")[1 if self.leading_space else 0 :])
-        new.difference_update(memo)
+        new = set().union(*split).difference(memo)
         pieces = [p for p in new if len(p) <= LONGEST_MEMO and self._plain(p)]
         self._room(len(pieces))
         for at in range(0, len(pieces), 20_000):
             part = pieces[at : at + 20_000]
             self.memo.update(zip(part, self.encode([" " + p for p in part] if self.leading_space else part), strict=True))
 
+    def all_values(self, texts: list[str]) -> list[list[Any]]:
+        """What values gives for each of the texts, after learning from them all."""
+        if self.leading_space:
+            self.learn(texts)
+            return [self.values(t) for t in texts]
+        split = [t.split(" ") for t in texts]
+        self._learn(split)
+        return [self._of_parts(parts) for parts in split]
+
+    def _of_parts(self, parts: list[str]) -> list[Any]:
+        memo = self.memo
+        try:
+            return [memo[p] for p in parts]
+        except KeyError:
+            out = []
+            for p in parts:
+                v = memo.get(p)
+                out.append(self.encode([p])[0] if v is None else v)
+            return out
+
     def _plain(self, piece: str) -> bool:
         return not self.leading_space or bool(piece) and not piece[0].isspace() and not piece[-1].isspace()
 
@@ -176,14 +196,7 @@ class Chunked:
         parts = text.split(" ")
         memo = self.memo
         if not self.leading_space:
-            try:
-                return [memo[p] for p in parts]
-            except KeyError:
-                out = []
-                for p in parts:
-                    v = memo.get(p)
-                    out.append(self.encode([p])[0] if v is None else v)
-                return out
+            return self._of_parts(parts)
         first = parts[0]
         if self._plain(first):
             try:

@@ -115,9 +115,8 @@ def _pack(path: str, end_id: int, capacity: int, slack: float) -> Callable:
             docs, texts = b.column(0).to_pylist(), b.column(1).to_pylist()
             for at in range(0, len(texts), 400):
                 part, full = texts[at : at + 400], []
-                tok.learn(part)
-                for doc, text in zip(docs[at : at + 400], part, strict=True):
-                    ids = b"".join(tok.values(text)) + end
+                for doc, values in zip(docs[at : at + 400], tok.all_values(part), strict=True):
+                    ids = b"".join(values) + end
                     tokens, start = len(ids) // 4, 0
                     for length in cut(tokens, capacity, slack):
                         crc = zlib.crc32(memoryview(ids)[4 * start : 4 * (start + length)])
