@@ -264,7 +264,7 @@ def summary_of(p: np.ndarray, level: float, a: float, combine: str) -> tuple:
     mean = float(p @ k)
     least = lambda q: int(np.searchsorted(cdf, q - 1e-9))
     top = len(p) - 1
-    mode = (top if a <= 1 else 0) if combine == "product" else top - int(np.argmax(p[::-1]))
+    mode = top - int(np.argmax(p[::-1]))
     tail = (1 - level) / 2
     pos = p[p > 0]
     return mean, least(0.5), mode, least(tail), min(top, least(1 - tail)), float(p @ (k - mean) ** 2), float(p[0]), float(-(pos @ np.log(pos)))

@@ -172,7 +172,7 @@ def json_tokens_cm(spark, d):
 
 
 def _near_uniform(col: str, table: str, fam: HashFamily, a: float) -> str:
-    return f"WITH {twin.cells(_int_stream(col, table), fam)}, q AS (SELECT {col} AS token, count(*) AS eta FROM {table} GROUP BY ALL), {twin.observed('q', fam, keep='token, eta')}, {twin.posterior('obs', a)}, {twin.summary()} SELECT o.token, o.eta, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(0 AS BIGINT) AS map FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)"
+    return f"WITH {twin.cells(_int_stream(col, table), fam)}, q AS (SELECT {col} AS token, count(*) AS eta FROM {table} GROUP BY ALL), {twin.observed('q', fam, keep='token, eta')}, {twin.posterior('obs', a)}, {twin.summary()} SELECT o.token, o.eta, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.map AS BIGINT) AS map FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)"
 
 
 CUSTOMERS = HashFamily(4, 128, fingerprint="int")
@@ -272,6 +272,12 @@ def doc_post_baskets(spark, d):
     return _doc_post(tk.baskets(load(spark, d, "lineitem")), BASKETS, 1.0, 4.0, 0.1)
 
 
+@query("doc_post_no_discount", _doc_post_sql("SELECT DISTINCT l_orderkey AS doc, l_partkey AS token FROM lineitem", BASKETS, 1.0, 4.0, 0.0))
+def doc_post_no_discount(spark, d):
+    """The two-parameter model, whose vocabulary grows with the logarithm."""
+    return _doc_post(tk.baskets(load(spark, d, "lineitem")), BASKETS, 1.0, 4.0, 0.0)
+
+
 CONVERSATIONS = HashFamily(4, 8000)
 
 

@@ -40,3 +40,13 @@ def stream_cells_windows(spark, d):
     q = s.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name).select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "row", "bucket", "cnt")
+
+
+@query("stream_cells_sliding", f"WITH s AS (SELECT strftime(ts + INTERVAL (o) DAY, '%Y-%m-%d') AS day, user_id AS token FROM events, (VALUES (-1), (0)) v(o)), {twin.cells('SELECT day, token FROM s', USERS, extra='day')} SELECT * FROM cells")
+def stream_cells_sliding(spark, d):
+    """Windows of two days that begin every day; an event counts in both windows that hold it."""
+    name = f"cells_{uuid.uuid4().hex}"
+    s = stream_sketch(stream_events(spark, f"{d}/events.parquet"), "user_id", USERS, ts="ts", window="2 days", slide="1 day")
+    q = s.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name).select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "row", "bucket", "cnt")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from countlens.hashing import HashFamily
+from countlens.operators import empirical_bayes as eb
 
 WORD = r"\p{L}+"
 
@@ -35,17 +36,33 @@ def observed(queries: str, family: HashFamily, cells_name: str = "cells", name:
 {name} AS (SELECT h.*, [{counts}] AS counts FROM {name}_h h {joins})"""
 
 
-def posterior(obs: str, a: float, name: str = "pm", m: str | None = None, alpha: float | None = None) -> str:
-    """CTEs that end in name(counts, k, p, cdf) over the distinct sorted counters of obs."""
+def posterior(obs: str, a: float | str, name: str = "pm", m: str | None = None, alpha: float | None = None) -> str:
+    """CTEs that end in name(counts, k, p, cdf) over the distinct sorted counters of obs.  a is a number or
+    a scalar subquery."""
     once = f" - (len(counts) - 1) * ((lgamma({m} - k + {alpha!r}) - lgamma({m} - k + 1)) - (lgamma({m} + {alpha!r}) - lgamma({m} + 1)))" if m else ""
     return f"""{name}_v AS (SELECT DISTINCT list_sort(counts) AS counts FROM {obs}),
-{name}_k AS (SELECT counts, unnest(range(0, list_min(counts) + 1)) AS k FROM {name}_v),
-{name}_l AS (SELECT counts, k, list_sum(list_transform(counts, lambda c: lgamma(c - k + {a!r}) - lgamma(c - k + 1))){once} AS l FROM {name}_k),
+{name}_k AS (SELECT counts, {a if isinstance(a, str) else repr(a)} AS a, unnest(range(0, list_min(counts) + 1)) AS k FROM {name}_v),
+{name}_l AS (SELECT counts, k, list_sum(list_transform(counts, lambda c: lgamma(c - k + a) - lgamma(c - k + 1))){once} AS l FROM {name}_k),
 {name}_w AS (SELECT counts, k, exp(l - max(l) OVER (PARTITION BY counts)) AS w FROM {name}_l),
 {name}_p AS (SELECT counts, k, w / sum(w) OVER (PARTITION BY counts) AS p FROM {name}_w),
 {name} AS (SELECT counts, k, p, sum(p) OVER (PARTITION BY counts ORDER BY k) AS cdf FROM {name}_p)"""
 
 
+def fitted(family: HashFamily, cells_name: str = "cells", name: str = "fitted") -> str:
+    """CTEs that end in name(alpha), the root of the likelihood's slope by bisection on its logarithm; for
+    WITH RECURSIVE.  Differences of digammas are sums of 1 / (a + i), so that only the number of cells above
+    each i is needed."""
+    n, j = family.rows, family.buckets
+    mid = "exp((lo + hi) / 2)"
+    slope = f"list_sum(list_transform(above, lambda s, i: s / ({mid} / {j} + i - 1))) / {j} - {n} * list_sum(list_transform(range(0, m), lambda i: 1.0 / ({mid} + i)))"
+    return f"""{name}_t AS (SELECT i, count(*) AS s FROM (SELECT unnest(range(0, cnt)) AS i FROM {cells_name}) GROUP BY i),
+{name}_l AS (SELECT list(s ORDER BY i) AS above, CAST(sum(s) / {n} AS BIGINT) AS m FROM {name}_t),
+{name}_b AS (SELECT 0 AS it, ln({eb.LOW!r}) AS lo, ln({eb.HIGH!r}) AS hi UNION ALL
+SELECT it + 1, CASE WHEN slope > 0 THEN (lo + hi) / 2 ELSE lo END, CASE WHEN slope > 0 THEN hi ELSE (lo + hi) / 2 END
+FROM (SELECT it, lo, hi, {slope} AS slope FROM {name}_b, {name}_l WHERE it < 60)),
+{name} AS (SELECT exp((lo + hi) / 2) AS alpha FROM {name}_b WHERE it = 60)"""
+
+
 def summary(pm: str = "pm", name: str = "sm", level: float = 0.9) -> str:
     t = (1 - level) / 2
     return f"""{name} AS (SELECT counts, sum(k * p) AS mean, min(k) FILTER (WHERE cdf >= 0.5 - 1e-9) AS median, max_by(k, p) AS map,

@@ -153,34 +153,38 @@ def alpha_profile_words(spark, d):
 
 @query("alpha_fit_grid")
 def alpha_fit_grid(spark, d):
-    """Fitted concentrations of all sketch sizes, with the score and curvature there."""
+    """Fitted concentrations of all sketch sizes."""
     rows = []
     stream = train(spark, d).groupBy("token").agg(F.count("*").alias("w")).persist()
     for n, j in GRID:
         fam = HashFamily(n, j)
         c = sk.build_sketch(stream, "token", fam, weight="w", mode="cells")
         f = eb.fit_alpha(c, fam)
-        rows.append((n, j, round(f.alpha, 2), round(f.alpha / j, 4), f.iterations, f.at_bound, est.regime(f.alpha, j)))
+        rows.append((n, j, round(f.alpha, 2), round(f.alpha / j, 4), f.at_bound, est.regime(f.alpha, j)))
     stream.unpersist()
-    return spark.createDataFrame(rows, "n_rows int, buckets int, alpha double, bucket_alpha double, iterations int, at_bound boolean, regime string")
+    return spark.createDataFrame(rows, "n_rows int, buckets int, alpha double, bucket_alpha double, at_bound boolean, regime string")
 
 
 @query("alpha_fit_methods")
 def alpha_fit_methods(spark, d):
     c = cells(spark, d).persist()
-    rows = [(m, round(eb.fit_alpha(c, FAMILY, m).alpha, 1)) for m in ("newton", "golden", "grid")]
-    rows += [(f"row {n}", round(f.alpha, 1)) for n, f in eb.fit_alpha_per_row(c, FAMILY).items()]
-    return spark.createDataFrame(rows, "method string, alpha double")
+    fits = {m: eb.fit_alpha(c, FAMILY, m) for m in ("newton", "golden", "grid")}
+    fits |= {f"row {n}": f for n, f in eb.fit_alpha_per_row(c, FAMILY).items()}
+    c.unpersist()
+    return spark.createDataFrame([(m, round(f.alpha, 1), f.iterations) for m, f in fits.items()], "method string, alpha double, iterations int")
 
 
-@query("post_words_summary")
+FITTED = f"{OBS}, {twin.fitted(FAMILY)}, {twin.posterior('obs', f'(SELECT alpha / {FAMILY.buckets} FROM fitted)')}, {twin.summary()}"
+
+
+@query("post_words_summary", f"WITH RECURSIVE {FITTED} SELECT o.token, o.eta, CAST(list_min(o.counts) AS BIGINT) AS cm, round(s.mean, 3) AS mean, CAST(s.median AS BIGINT) AS median, CAST(s.map AS BIGINT) AS map, CAST(s.lo AS BIGINT) AS lo, CAST(s.hi AS BIGINT) AS hi FROM obs o JOIN sm s ON s.counts = list_sort(o.counts)")
 def post_words_summary(spark, d):
     """The whole method: fitted concentration, counters, posterior summaries of every test token."""
     c = cells(spark, d).persist()
     alpha = eb.fit_alpha(c, FAMILY).alpha
     seen = sk.observed_counts(c, queries_with_truth(spark, d), "token", FAMILY).withColumn("cm", F.array_min("counts"))
     out = post.summaries(seen, post.bucket_alpha(alpha, FAMILY.buckets))
-    return out.select("token", "eta", "cm", "mean", "median", "map", "lo", "hi")
+    return out.select("token", "eta", "cm", F.round("mean", 3).alias("mean"), "median", "map", "lo", "hi")
 
 
 @query("post_words_mean", f"WITH {EST} SELECT token, eta, cm, round(mean, 3) AS mean FROM e")
@@ -193,9 +197,9 @@ def post_words_median(spark, d):
     return estimates(spark, d).select("token", "median")
 
 
-@query("post_words_map", f"WITH {EST} SELECT token, cm, CAST(cm AS BIGINT) AS map FROM e")
+@query("post_words_map", f"WITH {EST} SELECT token, cm, CAST(map AS BIGINT) AS map FROM e")
 def post_words_map(spark, d):
-    """Below the bucket count the mode is the smallest counter."""
+    """Below the bucket count the mode is the smallest counter; the SQL looks for the top of the distribution."""
     return observed(spark, d).select("token", F.array_min("counts").alias("cm"), est.mode_by_regime(F.array_min("counts"), A).alias("map"))
 
 
@@ -294,7 +298,7 @@ def mre_curves_grid(spark, d):
     the smallest counter, mean, median and mode is averaged over the test tokens of each true count."""
     e = _grid_estimates(spark, d, lambda c, fam: eb.fit_alpha(c, fam).alpha).where("eta > 0")
     curves = acc.stacked(e.drop("token")).withColumn("e", acc.relative_error(F.col("value"), F.col("eta")))
-    return curves.groupBy("n_rows", "buckets", "alpha", "estimator", "eta").agg(F.count("*").alias("n"), F.avg("e").alias("mre"))
+    return curves.groupBy("n_rows", "buckets", F.round("alpha", 2).alias("alpha"), "estimator", "eta").agg(F.count("*").alias("n"), F.round(F.avg("e"), 5).alias("mre"))
 
 
 def _grid_bands_sql() -> str:
