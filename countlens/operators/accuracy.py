@@ -67,7 +67,12 @@ def pit(df: DataFrame, bins: int = 10) -> DataFrame:
     """(bin, n): where the truth lies in its posterior, at the middle of its step; flat if calibrated."""
     upto = F.aggregate(F.slice("pmf", 1, F.col("eta").cast("int")), F.lit(0.0), lambda s, x: s + x)
     mid = upto + F.coalesce(F.get("pmf", F.col("eta").cast("int")), F.lit(0.0)) / 2
-    return df.select(F.least(F.floor(mid * bins), F.lit(bins - 1)).cast("int").alias("bin")).groupBy("bin").agg(F.count("*").alias("n"))
+    return binned(df.select(mid.alias("mid"), F.lit(1).alias("n")), bins)
+
+
+def binned(df: DataFrame, bins: int = 10) -> DataFrame:
+    """(bin, n) of rows (mid, n) with mid between 0 and 1."""
+    return df.select(F.least(F.floor(F.col("mid") * bins), F.lit(bins - 1)).cast("int").alias("bin"), "n").groupBy("bin").agg(F.sum("n").alias("n"))
 
 
 def posterior_invariants(df: DataFrame) -> DataFrame:
