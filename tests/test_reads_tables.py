@@ -29,3 +29,8 @@ def asked(spark, small, name):
 def test_post_single_shapes(spark, small):
     rows = asked(spark, small, "post_single_shapes")
     assert len({(r["c"], r["a"]) for r in rows}) == 3 * 6
+
+
+def test_post_single_mean_closed(spark, small):
+    rows = asked(spark, small, "post_single_mean_closed")
+    assert sorted(r["c"] for r in rows if r["a"] == 1.0) == [2, 3, 7]
