@@ -34,3 +34,8 @@ def test_post_single_shapes(spark, small):
 def test_post_single_mean_closed(spark, small):
     rows = asked(spark, small, "post_single_mean_closed")
     assert sorted(r["c"] for r in rows if r["a"] == 1.0) == [2, 3, 7]
+
+
+def test_gap_kernel(spark, small):
+    rows = asked(spark, small, "gap_kernel")
+    assert sorted(r["g"] for r in rows) == list(range(8))
