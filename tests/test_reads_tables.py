@@ -39,3 +39,8 @@ def test_post_single_mean_closed(spark, small):
 def test_gap_kernel(spark, small):
     rows = asked(spark, small, "gap_kernel")
     assert sorted(r["g"] for r in rows) == list(range(8))
+
+
+def test_gamma_columns(spark, small):
+    rows = asked(spark, small, "gamma_columns")
+    assert sorted(r["i"] for r in rows) == [1, 2, 3]
