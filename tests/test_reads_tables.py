@@ -44,3 +44,8 @@ def test_gap_kernel(spark, small):
 def test_gamma_columns(spark, small):
     rows = asked(spark, small, "gamma_columns")
     assert sorted(r["i"] for r in rows) == [1, 2, 3]
+
+
+def test_partition_probability(spark, small):
+    rows = asked(spark, small, "partition_probability")
+    assert sorted(r["pid"] for r in rows) == [1, 2, 3]
