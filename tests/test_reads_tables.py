@@ -49,3 +49,8 @@ def test_gamma_columns(spark, small):
 def test_partition_probability(spark, small):
     rows = asked(spark, small, "partition_probability")
     assert sorted(r["pid"] for r in rows) == [1, 2, 3]
+
+
+def test_partition_join_size(spark, small):
+    rows = asked(spark, small, "partition_join_size")
+    assert sorted(r["k"] for r in rows) == [0, 2, 3, 7] and sum(r["p"] for r in rows) == pytest.approx(1)
