@@ -54,3 +54,8 @@ def test_partition_probability(spark, small):
 def test_partition_join_size(spark, small):
     rows = asked(spark, small, "partition_join_size")
     assert sorted(r["k"] for r in rows) == [0, 2, 3, 7] and sum(r["p"] for r in rows) == pytest.approx(1)
+
+
+def test_expected_subsets(spark, small):
+    rows = asked(spark, small, "expected_subsets")
+    assert len(rows) == 2 + 3 + 7
