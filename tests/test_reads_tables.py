@@ -59,3 +59,8 @@ def test_partition_join_size(spark, small):
 def test_expected_subsets(spark, small):
     rows = asked(spark, small, "expected_subsets")
     assert len(rows) == 2 + 3 + 7
+
+
+def test_marginal_enumerated(spark, small):
+    rows = asked(spark, small, "marginal_enumerated")
+    assert {r["c"] for r in rows} == {2, 3, 7} and sum(r["p"] for r in rows) == pytest.approx(3)
