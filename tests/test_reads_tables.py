@@ -69,3 +69,8 @@ def test_marginal_enumerated(spark, small):
 def test_doc_vocab_growth(spark, small):
     rows = asked(spark, small, "doc_vocab_growth")
     assert sorted(r["m"] for r in rows) == [2, 3]
+
+
+def test_doc_single_unit_mass(spark, small):
+    rows = asked(spark, small, "doc_single_unit_mass")
+    assert {r["c"] for r in rows} == {2, 3, 7} and sum(r["p"] for r in rows) == pytest.approx(3)
