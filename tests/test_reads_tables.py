@@ -74,3 +74,8 @@ def test_doc_vocab_growth(spark, small):
 def test_doc_single_unit_mass(spark, small):
     rows = asked(spark, small, "doc_single_unit_mass")
     assert {r["c"] for r in rows} == {2, 3, 7} and sum(r["p"] for r in rows) == pytest.approx(3)
+
+
+def test_cm_sizes(spark, small):
+    rows = asked(spark, small, "cm_sizes")
+    assert {(r["l_suppkey"], r["buckets"]) for r in rows} == {(1, math.ceil(math.e * 12 / 7)), (2, math.ceil(math.e * 12 / 5))} and len(rows) == 6
