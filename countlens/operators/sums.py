@@ -365,21 +365,25 @@ def measured(counts: DataFrame, model, measures: dict[str, tuple], col: str = "c
     return sorted_.join(vectors.mapInArrow(run, schema), "__v", "left").drop("__v")
 
 
-def middles(counts: DataFrame, model, value: str, col: str = "counts") -> DataFrame:
-    """(mid, n): for each vector and value, of n rows, the chance of less and half the chance of the value."""
+def middles(counts: DataFrame, model, value: str, col: str = "counts", level: float = 0.9) -> DataFrame:
+    """(mid, n, k, p, lo, hi): for each vector and value k, of n rows, the chance of less and half the chance of
+    k, the chance of k, and the vector's interval."""
     pairs = counts.where(F.col(col).isNotNull()).select(F.array_sort(col).alias("v"), F.col(value).cast("long").alias("k"))
     parts = 2 * counts.sparkSession.sparkContext.defaultParallelism
     grouped = pairs.repartition(parts, "v", "k").groupBy("v", "k").agg(F.count("*").alias("n"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            k, out = b.column(1).to_numpy(zero_copy_only=False), np.zeros(b.num_rows)
+            k, mid, p = b.column(1).to_numpy(zero_copy_only=False), np.zeros(b.num_rows), np.zeros(b.num_rows)
+            ends = np.zeros((2, b.num_rows), np.int64)
 
-            def work(s: Sums, numbers: np.ndarray, k=k, out=out) -> None:
+            def work(s: Sums, numbers: np.ndarray, k=k, mid=mid, p=p, ends=ends) -> None:
                 rows = np.arange(len(numbers))
-                out[numbers] = s.before(rows, k[numbers]) + s.at(rows, k[numbers]) / 2
+                p[numbers] = s.at(rows, k[numbers])
+                mid[numbers] = s.before(rows, k[numbers]) + p[numbers] / 2
+                ends[0, numbers], ends[1, numbers] = s.quantile((1 - level) / 2), s.quantile((1 + level) / 2)
 
             each(model, b.column(0).to_pylist(), work)
-            yield pa.RecordBatch.from_arrays([pa.array(out), b.column(2)], ["mid", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(mid), b.column(2), b.column(1), pa.array(p), *map(pa.array, ends)], ["mid", "n", "k", "p", "lo", "hi"])
 
-    return grouped.mapInArrow(run, "mid double, n long")
+    return grouped.mapInArrow(run, "mid double, n long, k long, p double, lo long, hi long")

@@ -79,3 +79,8 @@ def test_doc_single_unit_mass(spark, small):
 def test_cm_sizes(spark, small):
     rows = asked(spark, small, "cm_sizes")
     assert {(r["l_suppkey"], r["buckets"]) for r in rows} == {(1, math.ceil(math.e * 12 / 7)), (2, math.ceil(math.e * 12 / 5))} and len(rows) == 6
+
+
+def test_calibration_pit(spark, small):
+    rows = asked(spark, small, "calibration_pit")
+    assert len(rows) == 4 and all(r["n"] == 30 and 0 <= r["coverage"] <= 1 and r["log_score"] < 0 for r in rows)
