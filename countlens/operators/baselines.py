@@ -17,10 +17,10 @@ def exact_counts(df: DataFrame, tok: str) -> DataFrame:
     return df.where(F.col(tok).isNotNull()).groupBy(F.col(tok).alias("token")).agg(F.count("*").alias("eta"))
 
 
-def counting_bloom(df: DataFrame, tok: str, cells: int, hashes: int, seed: int = 42) -> tuple[DataFrame, HashFamily]:
+def counting_bloom(df: DataFrame, tok: str, cells: int, hashes: int, seed: int = 42, weight: str | None = None) -> tuple[DataFrame, HashFamily]:
     """One shared array: every hash of a token raises a cell of the same array (twice, where two agree)."""
     family = HashFamily(hashes, cells, seed)
-    all_rows = build_sketch(df, tok, family)
+    all_rows = build_sketch(df, tok, family, weight=weight)
     return all_rows.groupBy("bucket").agg(F.sum("cnt").alias("cnt")), family
 
 
@@ -37,9 +37,9 @@ def signs(family: HashFamily, tok: str):
     return F.transform(other.buckets_of(tok), lambda b: 2 * b - 1)
 
 
-def count_sketch(df: DataFrame, tok: str, family: HashFamily) -> DataFrame:
+def count_sketch(df: DataFrame, tok: str, family: HashFamily, weight: str | None = None) -> DataFrame:
     """(row, bucket, cnt) with signed increments."""
-    rows = df.where(F.col(tok).isNotNull()).groupBy(tok).agg(F.count("*").alias("w"))
+    rows = df.where(F.col(tok).isNotNull()).groupBy(tok).agg((F.sum(weight) if weight else F.count("*")).alias("w"))
     placed = rows.select("w", F.posexplode(F.arrays_zip(family.buckets_of(tok).alias("b"), signs(family, tok).alias("s"))).alias("row", "z"))
     return placed.groupBy("row", F.col("z.b").alias("bucket")).agg(F.sum(F.col("w") * F.col("z.s")).alias("cnt"))
 
