@@ -342,10 +342,16 @@ def spread(vectors: DataFrame) -> DataFrame:
     return vectors.repartition(2 * vectors.sparkSession.sparkContext.defaultParallelism, *vectors.columns).distinct()
 
 
+def kept(df: DataFrame) -> DataFrame:
+    """df persisted in as many parts as keep the cores busy.  Kept as they are, its parts are as many as the shuffle's,
+    and each writes a file for each part of every later shuffle: at 200 by 200 these files take longer than the work."""
+    return df.coalesce(2 * df.sparkSession.sparkContext.defaultParallelism).persist()
+
+
 def measured(counts: DataFrame, model, measures: dict[str, tuple], col: str = "counts") -> DataFrame:
     """counts with a column for each measure (name: (type, function of Sums)).  Equal multisets of counters
     are worked out once and joined back; counts are kept meanwhile, as their sources are read only once."""
-    sorted_ = counts.withColumn("__v", F.array_sort(col)).persist()
+    sorted_ = kept(counts.withColumn("__v", F.array_sort(col)))
     vectors = spread(sorted_.select("__v").where(F.col("__v").isNotNull()))
     names = list(measures)
     kinds = [np.float64 if t == "double" else np.int64 for t, _ in measures.values()]
