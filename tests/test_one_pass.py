@@ -43,3 +43,10 @@ def test_doc_post_words(spark, odd, reads):
     rows = answer(spark, odd, "doc_post_words")
     assert reads == ["documents"]
     assert {r["token"]: r["df"] for r in rows} == {"asked": 2, "both": 3, "trained": 1, "nowhere": 1}
+
+
+def test_doc_post_no_discount(spark, odd, reads):
+    rows = answer(spark, odd, "doc_post_no_discount")
+    assert reads == ["lineitem"]
+    assert {r["token"]: r["df"] for r in rows} == {7: 3, 8: 1}
+    assert "collect_set" not in catalog.queries()["doc_post_no_discount"](spark, odd)._jdf.queryExecution().toString()
