@@ -50,3 +50,15 @@ def test_doc_post_no_discount(spark, odd, reads):
     assert reads == ["lineitem"]
     assert {r["token"]: r["df"] for r in rows} == {7: 3, 8: 1}
     assert "collect_set" not in catalog.queries()["doc_post_no_discount"](spark, odd)._jdf.queryExecution().toString()
+
+
+WORDS = [
+    "post_words_median",
+]
+
+
+@pytest.mark.parametrize("name", WORDS)
+def test_words(spark, odd, reads, name):
+    rows = answer(spark, odd, name)
+    assert reads == ["documents"]
+    assert rows and (not name.startswith("post_words") or {r["token"] for r in rows} == {"asked", "both"})
