@@ -55,6 +55,7 @@ def test_doc_post_no_discount(spark, odd, reads):
 WORDS = [
     "post_words_median",
     "post_words_summary",
+    "post_words_prior_once",
 ]
 
 
