@@ -56,6 +56,7 @@ WORDS = [
     "post_words_median",
     "post_words_summary",
     "post_words_prior_once",
+    "mre_by_band",
 ]
 
 
