@@ -57,6 +57,7 @@ WORDS = [
     "post_words_summary",
     "post_words_prior_once",
     "mre_by_band",
+    "post_words_interval",
 ]
 
 
