@@ -58,6 +58,7 @@ WORDS = [
     "post_words_prior_once",
     "mre_by_band",
     "post_words_interval",
+    "unseen_error",
 ]
 
 
