@@ -59,6 +59,7 @@ WORDS = [
     "mre_by_band",
     "post_words_interval",
     "unseen_error",
+    "coverage_words",
 ]
 
 
