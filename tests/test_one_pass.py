@@ -60,6 +60,7 @@ WORDS = [
     "post_words_interval",
     "unseen_error",
     "coverage_words",
+    "mre_by_count",
 ]
 
 
