@@ -53,7 +53,16 @@ def test_doc_post_no_discount(spark, odd, reads):
 
 
 WORDS = [
+    "post_words_median",
+    "post_words_summary",
+    "post_words_prior_once",
+    "mre_by_band",
+    "post_words_interval",
+    "unseen_error",
+    "coverage_words",
+    "mre_by_count",
     "mre_curves_grid",
+    "post_examples_highest",
 ]
 
 
