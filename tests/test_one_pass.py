@@ -63,6 +63,7 @@ WORDS = [
     "mre_by_count",
     "mre_curves_grid",
     "post_examples_highest",
+    "mre_grid_estimators",
 ]
 
 
