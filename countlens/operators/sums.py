@@ -15,6 +15,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -344,8 +345,9 @@ def spread(vectors: DataFrame) -> DataFrame:
 
 def kept(df: DataFrame) -> DataFrame:
     """df persisted in as many parts as keep the cores busy.  Kept as they are, its parts are as many as the shuffle's,
-    and each writes a file for each part of every later shuffle: at 200 by 200 these files take longer than the work."""
-    return df.coalesce(2 * df.sparkSession.sparkContext.defaultParallelism).persist()
+    and each writes a file for each part of every later shuffle: at 200 by 200 these files take longer than the work.
+    They lie on disk: what has left a small heap is put back whole when it is read, by all cores at once."""
+    return df.coalesce(2 * df.sparkSession.sparkContext.defaultParallelism).persist(StorageLevel.DISK_ONLY)
 
 
 def measured(counts: DataFrame, model, measures: dict[str, tuple], col: str = "counts") -> DataFrame:
