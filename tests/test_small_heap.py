@@ -15,6 +15,7 @@ REPO = str(Path(__file__).resolve().parents[1])
 NAMES = [
     "mre_grid_estimators",
     "coverage_words",
+    "mre_by_band",
 ]
 
 
