@@ -16,6 +16,7 @@ NAMES = [
     "mre_grid_estimators",
     "coverage_words",
     "mre_by_band",
+    "mre_by_count",
 ]
 
 
