@@ -18,6 +18,7 @@ NAMES = [
     "mre_by_band",
     "mre_by_count",
     "post_words_interval",
+    "unseen_error",
 ]
 
 
